@@ -84,12 +84,12 @@ def exact_duplicates(docs: DataFrame, block: int = 4096) -> DataFrame:
     id_ = F.struct(F.coalesce("doc_id", F.lit(0)).alias("id"), "n", "h").alias("row_key")
     rows = durable(rows.select("*", id_))
     shared = rows.groupBy("n", "h").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("n", "h")
-    candidates = durable(rows.join(shared, ["n", "h"], "left_semi").select("h", "row_key").distinct())
-    texts = docs.select("doc_id", folded.alias("text")).select(
-        "doc_id", "text", F.length("text").alias("n"), F.xxhash64("text").alias("h")
-    )
-    moved = maybe_among(texts, candidates.select("h"), "h").select(id_, "text")
-    moved = moved.join(candidates.select("row_key"), "row_key", "left_semi").distinct()
+    candidates = durable(rows.join(shared, ["n", "h"], "left_semi").select("row_key").distinct())
+    # Texts are folded again only where their doc_id may be a candidate's.
+    texts = docs.select(F.coalesce("doc_id", F.lit(0)).alias("id"), "text")
+    texts = maybe_among(texts, candidates.select("row_key.id"), "id").withColumn("text", folded)
+    moved = texts.select(F.struct("id", F.length("text").alias("n"), F.xxhash64("text").alias("h")).alias("row_key"), "text")
+    moved = durable(moved.join(candidates, "row_key", "left_semi").distinct())
     marked = rows.join(block_names(moved, block), "row_key", "left")
     # Texts that were never moved are unique, and so is their (length, hash): it names them below all levels.
     marked = marked.withColumns(
