@@ -7,9 +7,11 @@ agrees with probability equal to their Jaccard similarity, in about O(n + t log
 
 Links. Texts of one word sequence are one node. A bucket is one band of one node. First every member of a bucket is
 checked against the bucket's smallest member, and links are joined to components. What is still apart in a bucket is
-then checked in full: each member outside the bucket's largest component against all members of other components. Two
-nodes of a common bucket have then been compared unless they are connected already, so components lose no link, and a
-bucket of m copies costs m comparisons. Links are confirmed on the full sets of both texts.
+then compared in full, but never written out as pairs: a bucket's members are dealt to blocks of a bounded size, and a
+task compares one block with one other. The first pass compares sketches and keeps the members that have a likely
+partner in another component; the second compares the full sets of those and returns links that join components. Two
+nodes of a common bucket have then been compared unless they are connected already, so components lose no link. All
+links are confirmed on the full sets of both texts.
 """
 
 from __future__ import annotations
@@ -78,11 +80,12 @@ def sketch(elements: np.ndarray, bins: int, seed: int = 1) -> np.ndarray:
 
 
 def signatures(docs: DataFrame, size: int, bins: int, bands: int) -> DataFrame:
-    """doc_id, n_shingles, words_key (128-bit hash of the word sequence, null without words), bands (array<long>)."""
+    """doc_id, n_shingles, words_key (128-bit hash of the word sequence, null without words), bands (array<long>), and
+    the low byte of each bin (binary)."""
 
     def run(batches):
         for batch in batches:
-            n, keys, rows = [], [], []
+            n, keys, rows, low = [], [], [], []
             for text in batch.column("text").cast(pa.binary()).to_pylist():
                 words = (text or b"").lower().split()
                 found = shingles(words, size)
@@ -90,9 +93,12 @@ def signatures(docs: DataFrame, size: int, bins: int, bands: int) -> DataFrame:
                 if not words:
                     keys.append(None)
                     rows.append(None)
+                    low.append(None)
                     continue
                 keys.append(xxhash.xxh3_128_digest(b" ".join(words)))
-                parts = sketch(found, bins).reshape(bands, -1)
+                filled = sketch(found, bins)
+                low.append(filled.astype(np.uint8).tobytes())
+                parts = filled.reshape(bands, -1)
                 code = np.arange(1, bands + 1, dtype=np.uint64)
                 for k in range(parts.shape[1]):
                     code = mix(code * _MULTIPLIER + parts[:, k])
@@ -103,12 +109,13 @@ def signatures(docs: DataFrame, size: int, bins: int, bands: int) -> DataFrame:
                     pa.array(n, pa.int64()),
                     pa.array(keys, pa.binary()),
                     pa.array(rows, pa.list_(pa.int64())),
+                    pa.array(low, pa.binary()),
                 ],
-                ["doc_id", "n_shingles", "words_key", "bands"],
+                ["doc_id", "n_shingles", "words_key", "bands", "low"],
             )
 
     return docs.select("doc_id", "text").mapInArrow(
-        run, "doc_id long, n_shingles long, words_key binary, bands array<long>"
+        run, "doc_id long, n_shingles long, words_key binary, bands array<long>, low binary"
     )
 
 
@@ -167,48 +174,149 @@ def components(links: DataFrame) -> DataFrame:
             return labels
 
 
+def blocked(members: DataFrame, compare, value: str, schema: str, block: int) -> DataFrame:
+    """Compare members (bucket, node, root, value) of each bucket, a block of about `block` members with another at a time.
+
+    compare(nodes, roots, values, first) gets the rows of a task as arrays and lists; first marks those of the first
+    block, which are to be compared with the others, or is None where all are one block. It yields columns of `schema`.
+    A member of a bucket of m is copied m / block times.
+    """
+    sizes = members.groupBy("bucket").agg(
+        F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"), F.min("root").alias("least_root"), F.max("root").alias("most_root")
+    )
+    dealt = members.join(sizes.where("least_root < most_root"), "bucket").select(
+        "bucket", "node", "root", value, "blocks", F.expr("cast(pmod(xxhash64(node, 7), blocks) as int)").alias("own")
+    )
+    tasks = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select(
+        "bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "node", "root", value,
+        (F.col("own") > F.col("other")).alias("second"),
+    )
+    names = [x.split()[0] for x in schema.split(", ")]
+
+    def run(batches):
+        def solve(t):
+            second = t.column("second").to_numpy(zero_copy_only=False)
+            same = t.column("i")[0] == t.column("j")[0]
+            first = None if same else ~second
+            return compare(
+                t.column("bucket")[0].as_py(), t.column("node").to_numpy(), t.column("root").to_numpy(), t.column(value).to_pylist(), first
+            )
+
+        rest = None
+        for batch in batches:
+            table = pa.Table.from_batches([batch])
+            rest = pa.concat_tables([rest, table]).combine_chunks() if rest is not None and len(rest) else table
+            key = np.stack([rest.column(c).to_numpy() for c in ("bucket", "i", "j")])
+            cuts = np.flatnonzero((key[:, 1:] != key[:, :-1]).any(axis=0)) + 1
+            out = [solve(rest.slice(a, b - a)) for a, b in zip([0, *cuts[:-1]], cuts, strict=False)]
+            rest = rest.slice(int(cuts[-1]) if len(cuts) else 0)
+            yield joined(out)
+        if rest is not None and len(rest):
+            yield joined([solve(rest)])
+
+    def joined(parts):
+        columns = [np.concatenate([p[k] for p in parts]) if parts else np.empty(0, np.int64) for k in range(len(names))]
+        return pa.RecordBatch.from_arrays([pa.array(c.astype(np.int64)) for c in columns], names)
+
+    order = ["bucket", "i", "j"]
+    return tasks.repartition(*order).sortWithinPartitions(*order).mapInArrow(run, schema)
+
+
+def _likely(least: float):
+    """Members that have a partner of another component whose sketch agrees with theirs in a share `least` of bins."""
+
+    def compare(bucket, nodes, roots, values, first):
+        bins = np.frombuffer(b"".join(values), np.uint8).reshape(len(nodes), -1)
+        left = np.arange(len(nodes)) if first is None else np.flatnonzero(first)
+        right = left if first is None else np.flatnonzero(~first)
+        near = np.zeros(len(nodes), bool)
+        for at in range(0, len(left), 64):
+            some = left[at : at + 64]
+            agree = (bins[some, None] == bins[None, right]).mean(axis=2)
+            hit = (agree >= least) & (roots[some, None] != roots[None, right])
+            near[some] |= hit.any(axis=1)
+            near[right] |= hit.any(axis=0)
+        return np.full(near.sum(), bucket), nodes[near]
+
+    return compare
+
+
+def _linking(size: int, percent: int):
+    """Links between members of different components, on their full texts; as many as join the task's components."""
+
+    def compare(bucket, nodes, roots, values, first):
+        sets = [shingles((x or b"").lower().split(), size) for x in values]
+        lengths = np.array([len(x) for x in sets])
+        parent = {r: r for r in roots.tolist()}
+
+        def find(r):
+            while parent[r] != r:
+                parent[r] = r = parent[parent[r]]
+            return r
+
+        left = range(len(nodes)) if first is None else np.flatnonzero(first).tolist()
+        a, b = [], []
+        for x in left:
+            right = np.arange(x + 1, len(nodes)) if first is None else np.flatnonzero(~first)
+            fits = 100 * np.minimum(lengths[right], lengths[x]) >= percent * np.maximum(lengths[right], lengths[x])
+            for y in right[fits].tolist():
+                p, q = find(roots[x]), find(roots[y])
+                if p == q:
+                    continue
+                both = np.concatenate((sets[x], sets[y]))
+                both.sort()
+                common = int((both[1:] == both[:-1]).sum())
+                if common and 100 * common >= percent * (len(both) - common):
+                    parent[p] = q
+                    a.append(min(nodes[x], nodes[y]))
+                    b.append(max(nodes[x], nodes[y]))
+        return np.array(a, np.int64), np.array(b, np.int64)
+
+    return compare
+
+
 def near_duplicates(
-    docs: DataFrame, size: int = 5, percent: int = 85, bins: int = 96, bands: int = 24
+    docs: DataFrame, size: int = 5, percent: int = 85, bins: int = 192, bands: int = 32, block: int = 256
 ) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row per row of docs.
 
     Words are what stands between ASCII white space after lower-casing A-Z. Texts without words (null, empty) have no
     shingles and are linked with nothing. component_id is the smallest doc_id reachable over links. Rows that share a
     doc_id are one node. A row without a doc_id has no node: its component_id is that of its copies, or null, and it
-    is kept only in the latter case. With 24 bands of 4, a pair of similarity 0.85 shares no band once in 5e7 times.
+    is kept only in the latter case. With 32 bands of 6, a pair of similarity 0.85 shares no band once in 4e6 times,
+    and its sketches agree in fewer bins than are asked for (5 standard deviations below) once in 3e6 times.
     """
     marks = durable(signatures(docs, size, bins, bands))
+    # Copies of one text: groupBy combines them before they move. first() is any of equal values.
     copies = marks.where("words_key is not null").groupBy("words_key").agg(
-        F.min("doc_id").alias("node"), F.first("bands").alias("bands"), F.first("n_shingles").alias("n")
+        F.min("doc_id").alias("node"), F.first("bands").alias("bands"), F.first("low").alias("low")
     )
-    # Copies of one text: groupBy combines them before they move. first() is any of equal values.
-    nodes = durable(copies.where("node is not null"))
-    entries = nodes.select("node", "n", F.explode("bands").alias("bucket"))
+    copies = durable(copies)
+    nodes = copies.where("node is not null")
+    entries = nodes.select("node", F.explode("bands").alias("bucket"))
     buckets = entries.groupBy("bucket").agg(F.min("node").alias("lead"), F.max("node").alias("top")).where("lead < top")
     shared = durable(entries.join(buckets.select("bucket", "lead"), "bucket"))
     stars = shared.where("node <> lead").select(F.col("lead").alias("a"), F.col("node").alias("b")).distinct()
     links = durable(verified(docs, stars, size, percent))
     roots = components(links)
 
-    apart = shared.join(roots.withColumnRenamed("id", "node"), "node", "left")
-    apart = apart.withColumn("root", F.coalesce("root", "node"))
-    split = apart.groupBy("bucket").agg(F.min("root").alias("low"), F.max("root").alias("high")).where("low < high")
-    apart = durable(apart.join(split.select("bucket"), "bucket", "left_semi"))
-    main = (
-        apart.groupBy("bucket", "root").count().groupBy("bucket").agg(F.max_by("root", F.struct("count", "root")).alias("main"))
-    )
-    few = apart.join(main, "bucket").where("root <> main and node <> lead")
-    few = few.select("bucket", F.col("node").alias("x"), F.col("n").alias("nx"), F.col("root").alias("rx"), "main")
-    rest = apart.where("node <> lead").select("bucket", F.col("node").alias("y"), F.col("n").alias("ny"), F.col("root").alias("ry"))
-    crossed = few.join(rest, "bucket").where(
-        f"rx <> ry and (ry = main or x < y) and 100 * least(nx, ny) >= {percent} * greatest(nx, ny)"
-    )
-    crossed = crossed.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-    more = durable(verified(docs, crossed, size, percent))
+    others = shared.where("node <> lead").select("bucket", "node").join(roots.withColumnRenamed("id", "node"), "node", "left")
+    others = others.withColumn("root", F.coalesce("root", "node"))
+    open_ = others.groupBy("bucket").agg(F.min("root").alias("m"), F.max("root").alias("n")).where("m < n").select("bucket")
+    others = durable(others.join(open_, "bucket", "left_semi"))
+    share = percent / 100
+    least = share - 5 * (share * (1 - share) / bins) ** 0.5
+    apart = others.join(nodes.select("node", "low"), "node")
+    likely = blocked(apart, _likely(least), "low", "bucket long, node long", block).distinct()
+    likely = durable(likely.join(others, ["bucket", "node"]))
+    texts = maybe_among(docs.select("doc_id", "text"), likely.select("node").distinct(), "doc_id")
+    texts = texts.select(F.col("doc_id").alias("node"), F.col("text").cast("binary").alias("text"))
+    more = blocked(likely.join(texts, "node"), _linking(size, percent), "text", "a long, b long", block)
+    more = durable(more.distinct())
     if more.limit(1).count():
         roots = components(links.union(more))
 
-    named = marks.join(copies.select("words_key", "node"), "words_key", "left")
+    named = marks.select("doc_id", "n_shingles", "words_key").join(copies.select("words_key", "node"), "words_key", "left")
     named = named.join(roots.select(F.col("id").alias("node"), "root"), "node", "left")
     component = F.coalesce("root", "node", "doc_id")
     return named.select(
