@@ -121,6 +121,9 @@ class Ranks:
         return b"".join(map(self.bytes_of.__getitem__, np.frombuffer(ids, "<u4").tolist()))
 
 
+MARKS = ".,;:!?"
+
+
 class PieceCoder:
     """Encodes texts by way of caches of limited size, without changing any result.
 
@@ -129,9 +132,13 @@ class PieceCoder:
     text through the full pattern. `encode_words` takes distinct pre-tokens and returns their ids as bytes.
     """
 
+    #: Encodes one text that cannot be cut, where that is not done by way of pre-tokens.
+    encode_whole = None
+
     def __init__(self, pattern: str, encode_words, limit: int = 300_000):
         self.pattern, self.encode_words, self.limit = regex.compile(pattern), encode_words, limit
         self.word: dict[str, bytes] = {}
+        self.marks: dict[str, bytes] = {}
         self.head: dict[str, bytes | None] = {}
         self.tail: dict[str, bytes | None] = {}
 
@@ -147,19 +154,28 @@ class PieceCoder:
         if len(cache) + len(new) > self.limit:
             cache.clear()
             new = list(pieces)
-        split, need = {}, set()
-        for piece in new:
-            if piece.split() != [piece]:
-                cache[piece] = None
-            else:
-                split[piece] = parts = self.pattern.findall(lead + piece)
-                need.update(parts)
-        self._learn(need)
+        clean = [x for x in new if x.split() == [x]]
+        if len(clean) < len(new):
+            cache.update(dict.fromkeys(set(new).difference(clean)))
+        # A word and the mark after it are pre-tokens of their own, so the word is looked up without the mark.
+        marked = [x for x in clean if x[-1] in MARKS and x[:-1].isalpha()]
+        plain = {*clean}.difference(marked).union([y for x in marked if (y := x[:-1]) not in cache])
+        cache.update(zip(plain, self.pieces(list(plain), lead), strict=True))
+        if marked and not self.marks:
+            self.marks = dict(zip(MARKS, self.encode_words(list(MARKS)), strict=True))
+        for x in marked:
+            cache[x] = cache[x[:-1]] + self.marks[x[-1]]
+
+    def pieces(self, pieces: list[str], lead: str) -> list[bytes]:
+        """Ids of pieces without white space, each after `lead`."""
+        split = [self.pattern.findall(lead + x) for x in pieces]
+        self._learn({x for parts in split for x in parts})
         word = self.word
-        for piece, parts in split.items():
-            cache[piece] = word[parts[0]] if len(parts) == 1 else b"".join([word[x] for x in parts])
+        return [word[parts[0]] if len(parts) == 1 else b"".join([word[x] for x in parts]) for parts in split]
 
     def _whole(self, text: str) -> bytes:
+        if self.encode_whole:
+            return self.encode_whole(text)
         parts = self.pattern.findall(text)
         self._learn(set(parts))
         return b"".join(map(self.word.__getitem__, parts))
@@ -183,8 +199,7 @@ class PieceCoder:
                 tails.update(pieces[1:] if len(pieces) > 1 else ())
         self._fill(self.head, heads, "")
         self._fill(self.tail, tails, " ")
-        self._learn({"\n"})
-        feed, head, tail = self.word["\n"], self.head, self.tail
+        feed, head, tail = self.encode_words(["\n"])[0], self.head, self.tail
         out = []
         for text, lines in zip(texts, cut, strict=True):
             try:

@@ -31,6 +31,8 @@ from tilelake.llm.common import durable, shared_folder
 MASK_DELTA = 0xA282EAD8
 
 END_ID = 0
+#: Added to the byte that tells the width of ids where a document has no doc_id.
+NULL_ID = 128
 RECORDS = "shard int, path string, n_docs long, n_tokens long"
 
 
@@ -56,16 +58,17 @@ def unframe(data, at: int) -> tuple[bytes, int]:
     return payload, end + 4
 
 
-def pack(doc_id: int, ids: bytes, press=zstandard.ZstdCompressor(level=1)) -> bytes:  # noqa: B008
+def pack(doc_id: int | None, ids: bytes, press=zstandard.ZstdCompressor(level=1)) -> bytes:  # noqa: B008
     """ids: little-endian unsigned 32-bit integers."""
     wide = np.frombuffer(ids, "<u4")
     narrow = wide.astype("<u2") if not len(wide) or wide.max() < 1 << 16 else wide
-    head = struct.pack("<qIIB", doc_id, len(wide), zlib.crc32(ids), narrow.itemsize)
+    head = struct.pack("<qIIB", doc_id or 0, len(wide), zlib.crc32(ids), narrow.itemsize + (NULL_ID if doc_id is None else 0))
     return head + press.compress(narrow.tobytes())
 
 
-def unpack(payload: bytes, open_=zstandard.ZstdDecompressor()) -> tuple[int, bytes]:  # noqa: B008
+def unpack(payload: bytes, open_=zstandard.ZstdDecompressor()) -> tuple[int | None, bytes]:  # noqa: B008
     doc_id, n, crc, size = struct.unpack_from("<qIIB", payload)
+    doc_id, size = None if size >= NULL_ID else doc_id, size % NULL_ID
     ids = np.frombuffer(open_.decompress(payload[17:]), f"<u{size}").astype("<u4").tobytes()
     if len(ids) != 4 * n or zlib.crc32(ids) != crc:
         raise ValueError(f"ids of {doc_id} do not match their checksum")
@@ -88,17 +91,35 @@ def library_coder(path: str):
         tokenizer = Tokenizer.from_file(path)
         added = [x.content for x in tokenizer.get_added_tokens_decoder().values()]
 
-        def words(pretokens):
-            got = tokenizer.encode_batch_fast(pretokens, add_special_tokens=False)
-            return [np.array(x.ids, "<u4").tobytes() for x in got]
+        def whole(text):
+            return np.array(tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u4").tobytes()
 
-        pieces = PieceCoder(_tokenizer_assets.PATTERN, words)
+        (feed,) = np.frombuffer(whole("\n"), "<u4").tolist()
+
+        class Pieces(PieceCoder):
+            """Pieces go to the library many at a time, one to a line; a line feed is a pre-token of its own there."""
+
+            encode_whole = staticmethod(whole)
+
+            def pieces(self, pieces, lead):
+                out = []
+                for at in range(0, len(pieces), 4000):
+                    some = pieces[at : at + 4000]
+                    ids = np.frombuffer(whole("\n".join([lead + x for x in some])), "<u4")
+                    cuts = np.flatnonzero(ids == feed).tolist()
+                    if len(cuts) != len(some) - 1:
+                        raise ValueError("this tokenizer joins line feeds with what stands beside them")
+                    raw, starts = ids.tobytes(), [0, *(4 * c + 4 for c in cuts)]
+                    out += [raw[a:b] for a, b in zip(starts, [*(4 * c for c in cuts), len(raw)], strict=True)]
+                return out
+
+        pieces = Pieces(_tokenizer_assets.PATTERN, lambda words: [whole(x) for x in words], limit=500_000)
 
         def encode(texts):
             out = pieces.encode(["" if any(a in x for a in added) else x for x in texts])
             for k, text in enumerate(texts):
                 if any(a in text for a in added):
-                    out[k] = np.array(tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+                    out[k] = whole(text)
             return out
 
         _LIBRARY[path] = (encode,)
@@ -115,8 +136,8 @@ def _bounds(docs: DataFrame, shards: int) -> list[int]:
 def write_records(docs: DataFrame, path: str, folder: str, shards: int | None = None) -> DataFrame:
     """Encode (doc_id, text), write shards in ascending doc_id order under folder, and return their manifest.
 
-    A null text counts as empty; each document ends with END_ID. Rows without a doc_id have no place in the order
-    and are refused with ValueError on the executor. Ranges come from a scan of doc_id alone, so texts are encoded
+    A null text counts as empty; each document ends with END_ID. Rows without a doc_id come first, repeated doc_ids in
+    order of their records. Ranges come from a scan of doc_id alone, so texts are encoded
     once; what moves through the shuffle is the packed records.
     """
     spark = docs.sparkSession
@@ -128,13 +149,11 @@ def write_records(docs: DataFrame, path: str, folder: str, shards: int | None =
         encode = library_coder(path)
         for batch in batches:
             ids = batch.column("doc_id").to_pylist()
-            if None in ids:
-                raise ValueError("a document without a doc_id has no place in the order of records")
             texts = encode([x or "" for x in batch.column("text").to_pylist()])
             end = END_ID.to_bytes(4, "little")
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array([bisect.bisect_left(cuts, i) for i in ids], pa.int32()),
+                    pa.array([0 if i is None else bisect.bisect_left(cuts, i) for i in ids], pa.int32()),
                     pa.array(ids, pa.int64()),
                     pa.array([len(x) // 4 + 1 for x in texts], pa.int64()),
                     pa.array([pack(i, x + end) for i, x in zip(ids, texts, strict=True)], pa.binary()),
