@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from tilelake.plans import layout_queries
+
+MODULES = [layout_queries]
+
 
 def queries() -> dict:
-    return {}
+    return {name: q for m in MODULES for name, q in m.QUERIES.items()}
 
 
 def oracles() -> dict:
-    return {}
+    return {name: q for m in MODULES for name, q in m.ORACLES.items()}
