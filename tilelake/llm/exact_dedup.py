@@ -32,15 +32,10 @@ def block_names(texts: DataFrame, block: int = 4096) -> DataFrame:
     ceil(log2 b). The pair that ends an odd level has -1 on its right, which is no name.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
-    blocks = texts.select(
-        "row_key",
-        F.posexplode(
-            F.transform(
-                F.sequence(F.lit(0), F.floor((F.greatest(F.length(text), F.lit(1)) - 1) / block).cast("int")),
-                lambda i: F.substring(text, i * block + 1, F.lit(block)),
-            )
-        ).alias("pos", "block"),
-        F.floor((F.greatest(F.length(text), F.lit(1)) - 1) / block).cast("int").alias("last"),
+    # One pass of a pattern over the text; substring() by position would start from its beginning for each block.
+    cut = F.when(text == "", F.array(F.lit(""))).otherwise(F.regexp_extract_all(text, F.lit(f"(?s).{{1,{block}}}"), F.lit(0)))
+    blocks = texts.select("row_key", cut.alias("cut")).select(
+        "row_key", F.posexplode("cut").alias("pos", "block"), (F.size("cut") - 1).alias("last")
     )
     widest = blocks.agg(F.max("last")).first()[0]
     if widest is None:
