@@ -221,7 +221,7 @@ def test_licenses(spark, odd, empty):
     assert got[None].licenses in ("MIT", "") and got[3].n_matches == 0 and got[3].best_license is None
     text = "Some prose.\n" + license_scan.TEMPLATES[1][1].replace("hereby granted", "granted") + "\nreleased UNDER the (MIT) licence"
     near = license_scan.scan_licenses(rows(spark, [(1, text)])).first()
-    assert near.best_license == "MIT-permission" and near.best_dice > 0.9 and near.matches[0].line == 2
+    assert near.best_license == "MIT-permission" and near.best_dice > 0.9 and {m.line for m in near.matches} == {0, 2}
     assert license_scan.scan_licenses(empty).count() == 0
     with pytest.raises(ValueError):
         license_scan.scan_licenses(odd, [("one", "word")])
