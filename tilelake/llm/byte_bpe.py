@@ -135,7 +135,7 @@ class PieceCoder:
     #: Encodes one text that cannot be cut, where that is not done by way of pre-tokens.
     encode_whole = None
 
-    def __init__(self, pattern: str, encode_words, limit: int = 300_000):
+    def __init__(self, pattern: str, encode_words, limit: int = 200_000):
         self.pattern, self.encode_words, self.limit = regex.compile(pattern), encode_words, limit
         self.word: dict[str, bytes] = {}
         self.marks: dict[str, bytes] = {}

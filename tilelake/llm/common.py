@@ -5,6 +5,8 @@ from __future__ import annotations
 import string
 import tempfile
 
+import xxhash
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,6 +16,19 @@ UPPER, LOWER = string.ascii_uppercase, string.ascii_lowercase
 WORD_SEPARATORS = r"[\x20\x09-\x0D]+"
 
 
+class _WordHashes(dict):
+    """64-bit hash of a word, kept for a bounded number of words; one table for all operators of a worker process."""
+
+    def __missing__(self, word):
+        if len(self) > 250_000:
+            self.clear()
+        value = self[word] = xxhash.xxh3_64_intdigest(word)
+        return value
+
+
+WORD_HASHES = _WordHashes()
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilelake.llm.common import durable, maybe_among
+from tilelake.llm.common import WORD_HASHES, durable, maybe_among
 
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
@@ -34,24 +34,11 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(33))
 
 
-class _Words(dict):
-    """Hash of a word; forgets all when it grows too large."""
-
-    def __missing__(self, word):
-        if len(self) > 500_000:
-            self.clear()
-        value = self[word] = xxhash.xxh3_64_intdigest(word)
-        return value
-
-
-_WORDS = _Words()
-
-
 def shingles(words: list[bytes], size: int) -> np.ndarray:
     """The distinct shingles of a text as sorted 64-bit hashes; a text of fewer words is one shingle."""
     if not words:
         return np.empty(0, np.uint64)
-    h = np.fromiter(map(_WORDS.__getitem__, words), np.uint64, len(words))
+    h = np.fromiter(map(WORD_HASHES.__getitem__, words), np.uint64, len(words))
     width = min(size, len(h))
     rolled = np.full(len(h) - width + 1, width, np.uint64)
     for k in range(width):

@@ -11,10 +11,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from tilelake.llm.common import WORD_HASHES
+
 SYMBOLS = "#*$%&|<>"
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 EXTRA = ["n_lines", "n_upper", "n_digits", "n_distinct_words"]
@@ -34,15 +35,6 @@ RATIOS = {
 }
 
 
-class _Ids(dict):
-    def __missing__(self, word):
-        if len(self) > 500_000:
-            self.clear()
-        value = self[word] = xxhash.xxh3_64_intdigest(word)
-        return value
-
-
-_IDS = _Ids()
 _SPACE = str.maketrans("", "", " \t\n\x0b\x0c\r")
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 
@@ -52,7 +44,7 @@ def repeated_words(words: list[bytes], window: int = 5) -> int:
     n = len(words) - window + 1
     if n < 2:
         return 0
-    h = np.fromiter(map(_IDS.__getitem__, words), np.uint64, len(words))
+    h = np.fromiter(map(WORD_HASHES.__getitem__, words), np.uint64, len(words))
     code = np.zeros(n, np.uint64)
     for k in range(window):
         code = (code ^ h[k : k + n]) * _ODD
