@@ -259,6 +259,10 @@ def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = Fa
                 ]
                 names += ["ids", "decoded"]
             yield pa.RecordBatch.from_arrays(columns, names)
+        # A worker may go on with other operators' tasks: what it knows of this one's words is not kept.
+        pieces_of = coder(path, pattern)[1]
+        for cache in (pieces_of.word, pieces_of.head, pieces_of.tail):
+            cache.clear()
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
     schema += ", ids array<int>, decoded string" if keep_ids else ""

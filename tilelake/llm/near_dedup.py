@@ -73,8 +73,8 @@ def signatures(docs: DataFrame, size: int, bins: int, bands: int) -> DataFrame:
     def run(batches):
         for batch in batches:
             n, keys, rows, low = [], [], [], []
-            for text in batch.column("text").cast(pa.binary()).to_pylist():
-                words = (text or b"").lower().split()
+            for text in batch.column("text").cast(pa.binary()):
+                words = (text.as_py() or b"").lower().split()
                 found = shingles(words, size)
                 n.append(len(found))
                 if not words:
@@ -116,8 +116,9 @@ def verified(docs: DataFrame, pairs: DataFrame, size: int, percent: int) -> Data
     def run(batches):
         for batch in batches:
             last, last_set, keep = None, None, []
-            left, right = (batch.column(c).cast(pa.binary()).to_pylist() for c in ("text_a", "text_b"))
-            for x, y in zip(left, right, strict=True):
+            # One text at a time as a Python object, not the whole batch's.
+            left, right = (batch.column(c).cast(pa.binary()) for c in ("text_a", "text_b"))
+            for x, y in ((x.as_py(), y.as_py()) for x, y in zip(left, right, strict=True)):
                 if x != last:
                     last, last_set = x, shingles((x or b"").lower().split(), size)
                 other = shingles((y or b"").lower().split(), size)
