@@ -229,8 +229,8 @@ def coder(path: str, pattern: str) -> tuple[Ranks, PieceCoder]:
     return _CODERS[path, pattern]
 
 
-def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = False) -> DataFrame:
-    """(doc_id, text) -> doc_id, n_tokens, ids_sha256, decoded_sha256, and with keep_ids the ids and decoded text.
+def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = False, keep_text: bool = False) -> DataFrame:
+    """(doc_id, text) -> doc_id, n_tokens, ids_sha256, decoded_sha256, and on demand ids and decoded text.
 
     One row per input row, in the partitions of docs and without a shuffle. A null text counts as the empty one,
     which has no tokens. path is the rank file, which must be at the same place on every executor.
@@ -255,9 +255,11 @@ def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = Fa
                         pa.array(np.cumsum([0] + [len(x) // 4 for x in ids]), pa.int32()),
                         pa.array(np.frombuffer(b"".join(ids), "<i4")),
                     ),
-                    pa.array([x.decode("utf-8", "replace") for x in plain], pa.string()),
                 ]
-                names += ["ids", "decoded"]
+                names += ["ids"]
+            if keep_text:
+                columns.append(pa.array([x.decode("utf-8", "replace") for x in plain], pa.string()))
+                names += ["decoded"]
             yield pa.RecordBatch.from_arrays(columns, names)
         # A worker may go on with other operators' tasks: what it knows of this one's words is not kept.
         pieces_of = coder(path, pattern)[1]
@@ -265,5 +267,5 @@ def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = Fa
             cache.clear()
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
-    schema += ", ids array<int>, decoded string" if keep_ids else ""
+    schema += ", ids array<int>" * keep_ids + ", decoded string" * keep_text
     return docs.select("doc_id", "text").mapInArrow(run, schema)
