@@ -44,7 +44,7 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, n_tokens, digests of ids and of their decoding, and the ids."""
-    return byte_bpe.bpe_round_trip(docs, RANKS, _tokenizer_assets.PATTERN, keep_ids=True).drop("decoded")
+    return byte_bpe.bpe_round_trip(docs, RANKS, _tokenizer_assets.PATTERN, keep_ids=True)
 
 
 STAGES = [("quality", quality), ("exact", exact), ("near", near), ("mix", mix), ("tokens", tokens)]
