@@ -154,7 +154,8 @@ def test_bpe_round_trip(odd, empty):
         want.append((i, len(ids), hashlib.sha256(ids.tobytes()).hexdigest(), hashlib.sha256((t or "").encode()).hexdigest()))
     got = byte_bpe.bpe_round_trip(odd, RANKS, _tokenizer_assets.PATTERN, keep_ids=True, keep_text=True).collect()
     assert sorted((tuple(r)[:4] for r in got), key=key) == sorted(want, key=key)
-    assert all(r.decoded == t for r in got for i, t in ODD if i == r.doc_id and t)
+    # Two rows have no doc_id, so texts are compared with their ids as a whole.
+    assert sorted(((r.doc_id, r.decoded) for r in got), key=key) == sorted(((i, t or "") for i, t in ODD), key=key)
     assert byte_bpe.bpe_round_trip(empty, RANKS, _tokenizer_assets.PATTERN).count() == 0
 
 
