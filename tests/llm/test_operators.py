@@ -270,7 +270,7 @@ def test_quality_rules(spark, odd, empty):
     clash = odd.withColumn("n_words", F.lit("mine")).withColumn("kept", F.lit(0))
     kept = quality_rules.drop_poor(clash, rules)
     assert kept.columns == clash.columns
-    assert sorted(r.doc_id for r in kept.collect()) == sorted(r.doc_id for r in judged if r.kept)
+    assert sorted((r.doc_id for r in kept.collect()), key=str) == sorted((r.doc_id for r in judged if r.kept), key=str)
     assert quality_rules.drop_poor(empty, rules).count() == 0
     no_labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     assert quality_rules.fit(odd, no_labels) == []
