@@ -16,6 +16,8 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
+from tilelake.llm.common import text_slices
+
 NONE = (1 << 31) - 1
 POS_BITS = 24
 
@@ -238,7 +240,7 @@ def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = Fa
 
     def run(batches):
         ranks, pieces = coder(path, pattern)
-        for batch in batches:
+        for batch in text_slices(batches):
             texts = [x or "" for x in batch.column("text").to_pylist()]
             ids = pieces.encode(texts)
             plain = [ranks.decode(x) for x in ids]
@@ -265,6 +267,7 @@ def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = Fa
         pieces_of = coder(path, pattern)[1]
         for cache in (pieces_of.word, pieces_of.head, pieces_of.tail):
             cache.clear()
+        pa.default_memory_pool().release_unused()
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
     schema += ", ids array<int>" * keep_ids + ", decoded string" * keep_text

@@ -5,6 +5,7 @@ from __future__ import annotations
 import string
 import tempfile
 
+import pyarrow.compute as pc
 import xxhash
 
 from pyspark.sql import DataFrame, SparkSession
@@ -33,6 +34,23 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def text_slices(batches, size: int = 1 << 22):
+    """The batches cut into runs of rows with about `size` bytes of text, or one row where its text is longer.
+
+    Spark hands over as many as 10,000 rows at once; lists made of all of their texts would outgrow a worker.
+    """
+    for batch in batches:
+        lengths = pc.fill_null(pc.binary_length(batch.column("text")), 0).to_pylist()
+        start = total = 0
+        for at, n in enumerate(lengths):
+            if total and total + n > size:
+                yield batch.slice(start, at - start)
+                start, total = at, 0
+            total += n
+        if start < batch.num_rows:
+            yield batch.slice(start)
+
+
 def ascii_lower(column):
     """Lower-case A-Z and nothing else."""
     return F.translate(column, UPPER, LOWER)

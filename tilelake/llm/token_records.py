@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tilelake.llm.byte_bpe import PieceCoder
-from tilelake.llm.common import durable, shared_folder
+from tilelake.llm.common import durable, shared_folder, text_slices
 
 #: Fixed: the constant added to a rotated checksum, so that checksums stored beside data do not look like data's own.
 MASK_DELTA = 0xA282EAD8
@@ -147,7 +147,7 @@ def write_records(docs: DataFrame, path: str, folder: str, shards: int | None =
 
     def encoded(batches):
         encode = library_coder(path)
-        for batch in batches:
+        for batch in text_slices(batches):
             ids = batch.column("doc_id").to_pylist()
             texts = encode([x or "" for x in batch.column("text").to_pylist()])
             end = END_ID.to_bytes(4, "little")
