@@ -383,6 +383,37 @@ def test_lm_scores(spark, empty):
     assert lm_score.score_documents(empty, RANKS).count() == 0
 
 
+def test_lm_rare_words(spark, monkeypatch):
+    """Words that meet their counts in the join get the sum over the counts of all classes, as frequent words do."""
+    fitted, fit = [], lm_score.fit
+    monkeypatch.setattr(lm_score, "FREQUENT", 40)
+    monkeypatch.setattr(lm_score, "fit", lambda docs, ranks, out: fitted.append((fit(docs, ranks, out), out[0])) or fitted[0][0])
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    got = {r.doc_id: r for r in lm_score.score_documents(docs, RANKS).collect()}
+    model, counts = fitted[0]
+    by_class = {bytes(r.word): np.array(r[2:], float) for r in counts.select("word", "c", *[f"k{k}" for k in range(lm_score.CLASSES)]).collect()}
+    assert len(model.frequent) == 40 < len(by_class)
+    several = 0
+    for r in docs.orderBy("doc_id").limit(12).collect():
+        tokens = [*lm_score.words_of(r.text.encode()), lm_score.END][:400]
+        if len(tokens) == 400:
+            continue
+        spelled, numbers, sizes = model.spell(list(dict.fromkeys(tokens)))
+        vectors = dict(zip(dict.fromkeys(tokens), lm_score.mean_vectors(model.weights["E"], numbers, sizes), strict=True))
+        spelled = dict(zip(dict.fromkeys(tokens), spelled.astype(float), strict=True))
+        want = 0.0
+        for at, word in enumerate(tokens):
+            begin = 0 if at < lm_score.WINDOW else (at - lm_score.STRIDE) // lm_score.STRIDE * lm_score.STRIDE
+            x = np.array([[vectors[tokens[i - 1]] if i else model.weights["start"] for i in range(begin, at + 1)]])
+            x = np.concatenate((x, np.zeros((1, lm_score.WINDOW - x.shape[1], lm_score.WIDTH), np.float32)), axis=1)
+            gate = np.exp(lm_score.attend(model.weights, x)[-1][0, at - begin].astype(float))
+            known = by_class.get(word, np.zeros(lm_score.CLASSES))
+            several += word not in model.frequent and (known > 0).sum() > 1
+            want += np.log10(gate @ np.append(np.exp(spelled[word]), known / np.maximum(1, model.class_totals)))
+        assert got[r.doc_id].score == pytest.approx(want, rel=1e-4)
+    assert several > 100
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline
 
