@@ -1,5 +1,6 @@
 import hashlib
 import random
+import textwrap
 import zlib
 
 import numpy as np
@@ -228,6 +229,38 @@ def test_licenses(spark, odd, empty):
         license_scan.scan_licenses(odd, [("one", "word")])
 
 
+def line_dice(line, template):
+    a, b = set(license_scan.bigrams_of(line)), set(license_scan.bigrams_of(template))
+    return 2 * len(a & b) / (len(a) + len(b))
+
+
+def test_wrapped_and_embedded_licenses(spark):
+    templates = dict(license_scan.TEMPLATES)
+    prose = " ".join(f"word{k}" for k in range(80))
+    wrapped = {n: "".join(f" * {x}\n" for x in textwrap.wrap(b, 78)) for n, b in templates.items()}
+    texts = [f"/*\n{x}\n{wrapped[n]}*/\n{prose}\n" * 2 for n in templates for x in [prose + ".\n" + prose]]
+    texts += [f"{prose} {b} {prose}\n{prose}" for b in templates.values()]
+    got = {r.doc_id: r for r in license_scan.scan_licenses(rows(spark, list(enumerate(texts)))).collect()}
+    for k, name in enumerate(templates):
+        twice = [m for m in got[k].matches if m.license == name]
+        # A line that reaches the threshold by itself stands for its notice.
+        alone = any(license_scan.bigrams_of(x) and line_dice(x, templates[name]) >= 0.8 for x in wrapped[name].splitlines())
+        assert len(twice) == 2 and all(m.dice >= 0.8 if alone else m.dice == 1.0 for m in twice)
+        assert [(m.line, m.dice) for m in got[len(templates) + k].matches if m.license == name] == [(1, 1.0)]
+    # Against all spans of a text whose notice lacks words and has others.
+    rng = random.Random(2)
+    for name in ("MIT-permission", "BSD-3-Clause"):
+        words = [w for w in license_scan.words_of(templates[name]) if rng.random() > 0.05]
+        words = [x for w in words for x in ([w, "odd"] if rng.random() < 0.04 else [w])]
+        text = f"{prose} {' '.join(words)} {prose}"
+        pairs = [" ".join(x) for x in zip(text.split(), text.split()[1:])]
+        asked = set(license_scan.bigrams_of(templates[name]))
+        dice = lambda u: 2 * len(u & asked) / (len(u) + len(asked))
+        want = max(dice(set(pairs[a:b])) for a in range(len(pairs)) for b in range(a + 1, len(pairs) + 1))
+        found = license_scan.scan_licenses(rows(spark, [(1, f"{prose}\n{prose}\n{prose}\n{prose}\n{text}")])).first()
+        assert want >= 0.8 and found.best_license == name and found.best_dice == pytest.approx(want, abs=1e-6)
+
+
 def test_license_gate_is_exact():
     """A unit that reaches the threshold holds a bigram of the gate, whatever bigrams it shares."""
     rng = random.Random(1)

@@ -1,6 +1,8 @@
 """Licence scans: Dice coefficient over distinct word bigrams between licence templates and units of a text.
 
-The units of a text are its lines and the whole text. Two exact prunings come before any coefficient is computed:
+The units of a text are its lines, the whole text, and spans of words, whatever lines they stand in, so that wrapped and
+embedded notices count. Where the whole text or a line has matched, no span is looked for. The best span begins and ends
+with a bigram of the template: cutting off what is before or after lowers no coefficient. Two exact prunings come before any coefficient is computed:
 
 * To reach a coefficient of t, a unit must share more than a share t / (2 - t) of a template's m bigrams. So it must
   hold one of any floor(m - m t / (2 - t)) + 1 of them. One regular expression over a few bigrams per template finds
@@ -12,6 +14,7 @@ Everything is a built-in expression within one row: no shuffle, no join, no Pyth
 
 from __future__ import annotations
 
+import math
 import re
 
 from pyspark.sql import DataFrame
@@ -54,7 +57,8 @@ def scan_licenses(docs: DataFrame, templates=TEMPLATES, least: float = LEAST_DIC
     """doc_id, n_matches, best_license, best_dice, licenses, matches: one row per row of docs.
 
     matches lists (line, license, dice) of each unit and template that reach `least`; line counts from 1, 0 is the
-    whole text. licenses are the distinct names in order, joined by commas. best is the highest coefficient, of equal
+    whole text, a span has the line it begins in. Of spans of a template that overlap, the highest stays, of equal ones
+    the first; a span has at most m (2 - t) / t bigrams, repeated ones counted, or as many as the template. licenses are the distinct names in order, joined by commas. best is the highest coefficient, of equal
     ones the last name. Null, empty and one-word texts match nothing: 0, null, null, "", []. A template of fewer than
     two words has no bigrams and is refused.
     """
@@ -67,14 +71,22 @@ def scan_licenses(docs: DataFrame, templates=TEMPLATES, least: float = LEAST_DIC
     gate = "(?i)(?<![a-z0-9])(" + "|".join(x.replace(" ", "[^a-z0-9]+") for x in asked) + ")(?![a-z0-9])"
     table = F.array(
         *[
-            F.struct(F.lit(name).alias("license"), F.array(*map(F.lit, b)).alias("bigrams"), F.lit(len(b)).alias("m"))
-            for name, b in known
+            F.struct(
+                F.lit(name).alias("license"),
+                F.array(*map(F.lit, b)).alias("bigrams"),
+                F.lit(len(b)).alias("m"),
+                F.lit(math.ceil(len(b) * least / (2 - least) - 1e-9)).alias("shared"),
+                F.lit(max(len(words_of(body)) - 1, int(len(b) * (2 - least) / least + 1e-9))).alias("longest"),
+            )
+            for (name, b), (_, body) in zip(known, templates, strict=True)
         ]
     )
 
+    def words_in(unit):
+        return F.split(F.trim(F.regexp_replace(F.lower(unit), "[^a-z0-9]+", " ")), " ")
+
     def grams(unit):
-        folded = F.trim(F.regexp_replace(F.lower(unit), "[^a-z0-9]+", " "))
-        words = F.split(folded, " ")
+        words = words_in(unit)
         pairs = F.zip_with(
             F.slice(words, 1, F.greatest(F.size(words) - 1, F.lit(0))),
             F.slice(words, 2, F.greatest(F.size(words) - 1, F.lit(0))),
@@ -96,13 +108,69 @@ def scan_licenses(docs: DataFrame, templates=TEMPLATES, least: float = LEAST_DIC
             ),
         )
 
+    def bound(value, f):
+        """f of the value, which is worked out once; inside a lambda it would be at each use."""
+        return F.transform(F.array(value), f)[0]
+
+    def span_matches(pairs):
+        """Matches of spans, given (g, line) of each two words that follow one another."""
+        listed = sorted({x for _, b in known for x in b})
+        places = F.transform(pairs, lambda p, k: F.struct(p["g"].alias("g"), p["line"].alias("line"), k.alias("k")))
+        return bound(
+            F.filter(places, lambda p: p["g"].isin(listed)),
+            lambda hits: F.flatten(
+                F.transform(
+                    F.col("_templates"),
+                    lambda t: bound(F.filter(hits, lambda p: F.array_contains(t["bigrams"], p["g"])), lambda own: of_template(pairs, t, own)),
+                )
+            ),
+        )
+
+    def of_template(pairs, t, own):
+        def span(a, b):
+            unit = F.array_distinct(F.transform(F.slice(pairs, a["k"] + 1, b["k"] - a["k"] + 1), lambda p: p["g"]))
+            dice = bound(unit, lambda u: 2.0 * F.size(F.array_intersect(u, t["bigrams"])) / (F.size(u) + t["m"]))
+            return F.struct(dice.alias("dice"), (-a["k"]).alias("start"), (-b["k"]).alias("end"), a["line"].alias("line"))
+
+        def best(a, i):
+            near = F.filter(F.slice(own, i + t["shared"], t["longest"]), lambda b: b["k"] - a["k"] < t["longest"])
+            return F.array_max(F.transform(near, lambda b: span(a, b)))
+
+        high = F.filter(F.transform(own, best), lambda x: x["dice"] >= least)
+
+        def chosen(all_):
+            beats = lambda y, x: (y["start"] >= x["end"]) & (x["start"] >= y["end"]) & (F.struct(y["dice"], y["start"]) > F.struct(x["dice"], x["start"]))
+            return F.filter(all_, lambda x: ~F.exists(all_, lambda y: beats(y, x)))
+
+        return F.transform(
+            bound(high, chosen),
+            lambda x: F.struct(x["line"].alias("line"), t["license"].alias("license"), x["dice"].alias("dice")),
+        )
+
+    def tokens(line, i):
+        """Words with their line; a line that has matched is a gap that no bigram of a template spans."""
+        words = F.filter(words_in(line), lambda w: w != "")
+        words = F.when(F.exists("matches", lambda m: m["line"] == i + 1), F.array(F.lit(""))).otherwise(words)
+        return F.transform(words, lambda w: F.struct(w.alias("w"), (i + 1).alias("line")))
+
+    def following(words):
+        n = F.greatest(F.size(words) - 1, F.lit(0))
+        return F.zip_with(
+            F.slice(words, 1, n),
+            F.slice(words, 2, n),
+            lambda a, b: F.struct(F.concat_ws(" ", a["w"], b["w"]).alias("g"), a["line"].alias("line")),
+        )
+
     units = F.transform(F.concat(F.array(body), F.split(body, "\n")), grams)
     found = F.filter(
         F.flatten(F.transform("_units", of_unit)), lambda x: x["dice"] >= least
     )
     empty = F.expr("cast(array() as array<struct<line:int,license:string,dice:double>>)")
-    rows = docs.select("doc_id", F.when(body.rlike(gate), units).alias("_units")).withColumn("_templates", table)
-    rows = rows.select("doc_id", F.coalesce(found, empty).alias("matches"))
+    rows = docs.select("doc_id", body.alias("_body"), F.when(body.rlike(gate), units).alias("_units")).withColumn("_templates", table)
+    rows = rows.select("doc_id", "_body", "_templates", found.alias("matches"))
+    spread = bound(F.flatten(F.transform(F.split("_body", "\n"), tokens)), following)
+    spans = F.when(~F.exists("matches", lambda m: m["line"] == 0), bound(spread, span_matches))
+    rows = rows.select("doc_id", F.coalesce(F.concat("matches", F.coalesce(spans, empty)), empty).alias("matches"))
     best = F.array_max(F.transform("matches", lambda x: F.struct(x["dice"].alias("dice"), x["license"].alias("license"))))
     return rows.select(
         "doc_id",

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from tilelake import _tokenizer_assets
+from pyspark.sql import functions as F
 
 from tilelake.llm import (
     byte_bpe,
@@ -36,6 +37,12 @@ def op3_license_scans(spark, sf_dir):
     return license_scan.scan_licenses(table(spark, sf_dir, "documents")).drop("matches")
 
 
+def license_matches(spark, sf_dir):
+    """The matches that op3_license_scans counts, one row each; the columns of op3 are those of its SQL."""
+    found = license_scan.scan_licenses(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", F.explode("matches").alias("m")).select("doc_id", "m.*")
+
+
 def op4_exact_dedup(spark, sf_dir):
     return exact_dedup.exact_duplicates(table(spark, sf_dir, "documents"))
 
@@ -72,6 +79,7 @@ QUERIES = {
         op1_token_counts,
         op2_minhash_near_dedup,
         op3_license_scans,
+        license_matches,
         op4_exact_dedup,
         op5_lm_scoring,
         op6_quality_rules,
