@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilelake.llm.common import WORD_HASHES, durable, maybe_among
+from tilelake.llm.common import durable, free_name, join_apart, maybe_among, sorted_distinct, text_slices, without, word_hashes, words_of_column
 
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
@@ -36,14 +36,35 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 def shingles(words: list[bytes], size: int) -> np.ndarray:
     """The distinct shingles of a text as sorted 64-bit hashes; a text of fewer words is one shingle."""
-    if not words:
-        return np.empty(0, np.uint64)
-    h = np.fromiter(map(WORD_HASHES.__getitem__, words), np.uint64, len(words))
-    width = min(size, len(h))
-    rolled = np.full(len(h) - width + 1, width, np.uint64)
+    return shingle_sets(word_hashes(words), np.array([len(words)]), size)[0]
+
+
+def shingle_sets(hashes: np.ndarray, sizes: np.ndarray, size: int) -> list[np.ndarray]:
+    """`shingles` of each text, from the hashes of their words one after the other and their numbers of words."""
+    out: list = [np.empty(0, np.uint64)] * len(sizes)
+    starts = np.cumsum(sizes) - sizes
+    rolled = roll(hashes, size) if len(hashes) >= size else None
+    for i, (start, n) in enumerate(zip(starts.tolist(), sizes.tolist(), strict=True)):
+        if n >= size:
+            out[i] = sorted_distinct(rolled[start : start + n - size + 1])
+        elif n:
+            out[i] = roll(hashes[start : start + n], n)
+    return out
+
+
+def roll(hashes: np.ndarray, width: int) -> np.ndarray:
+    """A 64-bit hash of each window of `width` words."""
+    rolled = np.full(len(hashes) - width + 1, width, np.uint64)
     for k in range(width):
-        rolled = mix(rolled + h[k : k + len(rolled)]) * _MULTIPLIER
-    return np.unique(rolled)
+        rolled = mix(rolled + hashes[k : k + len(rolled)]) * _MULTIPLIER
+    return rolled
+
+
+def column_sets(texts, size: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
+    """Shingle sets of an Arrow column of texts, and the words' hashes with the number of words of each text."""
+    codes, sizes, words = words_of_column(texts)
+    hashes = word_hashes(words)[codes]
+    return shingle_sets(hashes, sizes, size), hashes, sizes
 
 
 def sketch(elements: np.ndarray, bins: int, seed: int = 1) -> np.ndarray:
@@ -67,22 +88,21 @@ def sketch(elements: np.ndarray, bins: int, seed: int = 1) -> np.ndarray:
 
 
 def signatures(docs: DataFrame, size: int, bins: int, bands: int) -> DataFrame:
-    """doc_id, n_shingles, words_key (128-bit hash of the word sequence, null without words), bands (array<long>), and
-    the low byte of each bin (binary)."""
+    """doc_id, n_shingles, words_key (128-bit hash of the words' hashes in turn, null without words), bands
+    (array<long>), and the low byte of each bin (binary)."""
 
     def run(batches):
-        for batch in batches:
-            n, keys, rows, low = [], [], [], []
-            for text in batch.column("text").cast(pa.binary()):
-                words = (text.as_py() or b"").lower().split()
-                found = shingles(words, size)
-                n.append(len(found))
-                if not words:
+        for batch in text_slices(batches):
+            keys, rows, low = [], [], []
+            sets, hashes, sizes = column_sets(batch.column("text"), size)
+            ends = np.cumsum(sizes).tolist()
+            for found, end, n in zip(sets, ends, sizes.tolist(), strict=True):
+                if not n:
                     keys.append(None)
                     rows.append(None)
                     low.append(None)
                     continue
-                keys.append(xxhash.xxh3_128_digest(b" ".join(words)))
+                keys.append(xxhash.xxh3_128_digest(hashes[end - n : end].tobytes()))
                 filled = sketch(found, bins)
                 low.append(filled.astype(np.uint8).tobytes())
                 parts = filled.reshape(bands, -1)
@@ -93,67 +113,89 @@ def signatures(docs: DataFrame, size: int, bins: int, bands: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column("doc_id").cast(pa.int64()),
-                    pa.array(n, pa.int64()),
+                    pa.array([len(x) for x in sets], pa.int64()),
                     pa.array(keys, pa.binary()),
                     pa.array(rows, pa.list_(pa.int64())),
                     pa.array(low, pa.binary()),
                 ],
                 ["doc_id", "n_shingles", "words_key", "bands", "low"],
             )
+        pa.default_memory_pool().release_unused()
 
     return docs.select("doc_id", "text").mapInArrow(
         run, "doc_id long, n_shingles long, words_key binary, bands array<long>, low binary"
     )
 
 
-def verified(docs: DataFrame, pairs: DataFrame, size: int, percent: int) -> DataFrame:
-    """Of pairs (a, b) of doc_ids those with 100 * intersection >= percent * union, on the full shingle sets."""
+def verified(docs: DataFrame, pairs: DataFrame, size: int, percent: int, part: int = 1000) -> DataFrame:
+    """Of distinct pairs (a, b) of doc_ids, a durable table, those with 100 * intersection >= percent * union, on the
+    full shingle sets.
+
+    A task gets one text a and then its partners' texts. A text with very many partners is dealt to parts of about
+    `part` of them, so that its partners spread; it travels once for each part.
+    """
+    counts = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("n"))
+    total = pairs.count()
+    # Fewer than 1000 texts have a thousandth of all pairs; no other one needs to be cut.
+    heavy = counts.where((F.col("n") * 1000 > total) & (F.col("n") > part))
+    heavy = F.broadcast(heavy.select("a", F.ceil(F.col("n") / part).cast("int").alias("parts")))
+    dealt = pairs.join(heavy, "a", "left").select(
+        "a", "b", F.coalesce(F.expr("pmod(xxhash64(b), parts)").cast("int"), F.lit(0)).alias("part"), F.coalesce("parts", F.lit(1)).alias("parts")
+    )
     ends = pairs.select(F.explode(F.array("a", "b")).alias("a")).distinct()
     texts = maybe_among(docs.select("doc_id", "text"), ends, "doc_id")
-    first = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a"))
-    second = texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b"))
+    texts = texts.select(F.col("doc_id").alias("node"), F.col("text"))
+    firsts = texts.join(dealt.groupBy(F.col("a").alias("node")).agg(F.max("parts").alias("parts")), "node")
+    firsts = firsts.select(F.col("node").alias("a"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(None).cast("long").alias("b"), "text")
+    others = dealt.join(texts, dealt["b"] == texts["node"]).select("a", "part", "b", "text")
+    both = firsts.unionByName(others).repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
 
     def run(batches):
-        for batch in batches:
-            last, last_set, keep = None, None, []
-            # One text at a time as a Python object, not the whole batch's.
-            left, right = (batch.column(c).cast(pa.binary()) for c in ("text_a", "text_b"))
-            for x, y in ((x.as_py(), y.as_py()) for x, y in zip(left, right, strict=True)):
-                if x != last:
-                    last, last_set = x, shingles((x or b"").lower().split(), size)
-                other = shingles((y or b"").lower().split(), size)
-                both = np.concatenate((last_set, other))
-                both.sort()
-                common = int((both[1:] == both[:-1]).sum())
-                union = len(both) - common
-                keep.append(union > 0 and 100 * common >= percent * union)
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("a").filter(pa.array(keep)), batch.column("b").filter(pa.array(keep))], ["a", "b"]
-            )
-
-    # The side with many partners is joined last, so that its text travels once per pair and no more.
-    return pairs.join(second, "b").join(first, "a").mapInArrow(run, "a long, b long").distinct()
+        last, own = None, None
+        for batch in text_slices(batches):
+            sets, _, _ = column_sets(batch.column("text"), size)
+            rows, keep = zip(*(batch.column(c).to_pylist() for c in ("a", "part", "b")), strict=True), []
+            for (a, at, b), other in zip(rows, sets, strict=True):
+                if b is None and last != (a, at):
+                    last, own = (a, at), []
+                if b is None:  # rows that repeat a doc_id may differ in text; any of them links
+                    own.append(other)
+                keep.append(b is not None and any(linked(x, other, percent) for x in own))
+            mask = pa.array(keep)
+            yield pa.RecordBatch.from_arrays([batch.column("a").filter(mask), batch.column("b").filter(mask)], ["a", "b"])
+
+    return both.mapInArrow(run, "a long, b long").distinct()
+
+
+def linked(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    """Whether 100 * intersection >= percent * union holds of two sorted sets that are not both empty."""
+    if 100 * min(len(x), len(y)) < percent * max(len(x), len(y)):
+        return False
+    both = np.concatenate((x, y))
+    both.sort()
+    common = int((both[1:] == both[:-1]).sum())
+    return common > 0 and 100 * common >= percent * (len(both) - common)
 
 
 def components(links: DataFrame) -> DataFrame:
     """(a, b) -> (id, root): the smallest id reachable, for each id that has a link.
 
-    Labels go to neighbours as minima, then each label takes its own label's label; both are grouped sums that combine
-    before they move, so a node with very many links is no burden. Ends when a round changes nothing.
+    Labels go to neighbours as minima, then each label takes its own label's label. Minima combine before they move, and
+    ids that hold a great share of the links or labels are joined apart (join_apart), so a node with very many links, or
+    a component of very many nodes, is no burden. Ends when a round changes nothing.
     """
     both = links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
     both = durable(both.where("a <> b").distinct())
     labels = both.groupBy(F.col("a").alias("id")).agg(F.min("b").alias("m"))
     labels = durable(labels.select("id", F.least("id", "m").alias("root")))
     while True:
-        near = (
-            both.join(labels.select(F.col("id").alias("b"), "root"), "b").groupBy("a").agg(F.min("root").alias("m"))
-        )
+        near = join_apart(both, labels.select(F.col("id").alias("b"), "root"), ["b"]).groupBy("a").agg(F.min("root").alias("m"))
         step = labels.join(near.withColumnRenamed("a", "id"), "id").select(
             "id", F.least("root", "m").alias("next"), "root"
         )
+        step = durable(step)
         jump = step.select(F.col("id").alias("next"), F.col("next").alias("far"))
-        step = step.join(jump, "next", "left").select(
+        step = join_apart(step, jump, ["next"], "left").select(
             "id", F.least("next", "far").alias("root"), (F.least("next", "far") < F.col("root")).alias("moved")
         )
         step = durable(step)
@@ -162,15 +204,17 @@ def components(links: DataFrame) -> DataFrame:
             return labels
 
 
-def blocked(members: DataFrame, compare, value: str, schema: str, block: int) -> DataFrame:
-    """Compare members (bucket, node, root, value) of each bucket, a block of about `block` members with another at a time.
+def blocked(members: DataFrame, compare, value: str, schema: str, block: int, most_bytes: int = 1 << 22) -> DataFrame:
+    """Compare members (bucket, node, root, value) of each bucket, a block of about `block` members, or of as many as
+    have about `most_bytes` bytes of values, with another at a time.
 
     compare(nodes, roots, values, first) gets the rows of a task as arrays and lists; first marks those of the first
     block, which are to be compared with the others, or is None where all are one block. It yields columns of `schema`.
     A member of a bucket of m is copied m / block times.
     """
+    by_bytes = F.coalesce(F.sum(F.octet_length(value)), F.lit(0)) / most_bytes
     sizes = members.groupBy("bucket").agg(
-        F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks"), F.min("root").alias("least_root"), F.max("root").alias("most_root")
+        F.ceil(F.greatest(F.count(F.lit(1)) / block, by_bytes)).cast("int").alias("blocks"), F.min("root").alias("least_root"), F.max("root").alias("most_root")
     )
     dealt = members.join(sizes.where("least_root < most_root"), "bucket").select(
         "bucket", "node", "root", value, "blocks", F.expr("cast(pmod(xxhash64(node, 7), blocks) as int)").alias("own")
@@ -187,7 +231,7 @@ def blocked(members: DataFrame, compare, value: str, schema: str, block: int) ->
             same = t.column("i")[0] == t.column("j")[0]
             first = None if same else ~second
             return compare(
-                t.column("bucket")[0].as_py(), t.column("node").to_numpy(), t.column("root").to_numpy(), t.column(value).to_pylist(), first
+                t.column("bucket")[0].as_py(), t.column("node").to_numpy(), t.column("root").to_numpy(), t.column(value), first
             )
 
         rest = None
@@ -214,7 +258,7 @@ def _likely(least: float):
     """Members that have a partner of another component whose sketch agrees with theirs in a share `least` of bins."""
 
     def compare(bucket, nodes, roots, values, first):
-        bins = np.frombuffer(b"".join(values), np.uint8).reshape(len(nodes), -1)
+        bins = np.frombuffer(b"".join(values.to_pylist()), np.uint8).reshape(len(nodes), -1)
         left = np.arange(len(nodes)) if first is None else np.flatnonzero(first)
         right = left if first is None else np.flatnonzero(~first)
         near = np.zeros(len(nodes), bool)
@@ -233,7 +277,7 @@ def _linking(size: int, percent: int):
     """Links between members of different components, on their full texts; as many as join the task's components."""
 
     def compare(bucket, nodes, roots, values, first):
-        sets = [shingles((x or b"").lower().split(), size) for x in values]
+        sets = column_sets(values, size)[0]
         lengths = np.array([len(x) for x in sets])
         parent = {r: r for r in roots.tolist()}
 
@@ -251,10 +295,7 @@ def _linking(size: int, percent: int):
                 p, q = find(roots[x]), find(roots[y])
                 if p == q:
                     continue
-                both = np.concatenate((sets[x], sets[y]))
-                both.sort()
-                common = int((both[1:] == both[:-1]).sum())
-                if common and 100 * common >= percent * (len(both) - common):
+                if linked(sets[x], sets[y], percent):
                     parent[p] = q
                     a.append(min(nodes[x], nodes[y]))
                     b.append(max(nodes[x], nodes[y]))
@@ -284,7 +325,7 @@ def near_duplicates(
     entries = nodes.select("node", F.explode("bands").alias("bucket"))
     buckets = entries.groupBy("bucket").agg(F.min("node").alias("lead"), F.max("node").alias("top")).where("lead < top")
     shared = durable(entries.join(buckets.select("bucket", "lead"), "bucket"))
-    stars = shared.where("node <> lead").select(F.col("lead").alias("a"), F.col("node").alias("b")).distinct()
+    stars = durable(shared.where("node <> lead").select(F.col("lead").alias("a"), F.col("node").alias("b")).distinct())
     links = durable(verified(docs, stars, size, percent))
     roots = components(links)
 
@@ -298,7 +339,7 @@ def near_duplicates(
     likely = blocked(apart, _likely(least), "low", "bucket long, node long", block).distinct()
     likely = durable(likely.join(others, ["bucket", "node"]))
     texts = maybe_among(docs.select("doc_id", "text"), likely.select("node").distinct(), "doc_id")
-    texts = texts.select(F.col("doc_id").alias("node"), F.col("text").cast("binary").alias("text"))
+    texts = texts.select(F.col("doc_id").alias("node"), "text")
     more = blocked(likely.join(texts, "node"), _linking(size, percent), "text", "a long, b long", block)
     more = durable(more.distinct())
     if more.limit(1).count():
@@ -316,12 +357,14 @@ def near_duplicates(
 
 
 def drop_near_duplicates(docs: DataFrame, **options) -> DataFrame:
-    """The rows of docs whose doc_id leads its component, with all their columns; one of each repeated doc_id's copies.
+    """The rows of docs whose doc_id leads its component, with all their columns, whatever those are called; one of
+    each repeated doc_id's copies.
 
     Rows of docs without words stay.
     """
-    lost = near_duplicates(docs, **options).where("not kept").select(F.col("doc_id").alias("_lost")).distinct()
-    return docs.join(lost, F.col("doc_id").eqNullSafe(F.col("_lost")), "left_anti")
+    name = free_name(docs, "_lost")
+    lost = near_duplicates(docs, **options).where("not kept").select(F.col("doc_id").alias(name)).distinct()
+    return without(docs, durable(lost), name, lambda d, x: d["doc_id"].eqNullSafe(x[name]))
 
 
 ORACLE = r"""
