@@ -16,12 +16,17 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilelake.llm.common import ascii_lower, durable, maybe_among
+from tilelake.llm.common import ascii_lower, durable, free_name, join_apart, maybe_among, without
 
 
 def _named(keys: DataFrame, columns: list[str]) -> DataFrame:
-    """Distinct keys in global sort order with an integer name that grows with the order."""
-    ordered = keys.distinct().repartitionByRange(*columns).sortWithinPartitions(*columns)
+    """Distinct keys in a global sort order with an integer name that grows with the order.
+
+    The order is by a hash of the key and then by the key itself, so that the sample that finds the ranges is of hashes
+    and not of blocks, and blocks that begin alike are spread. Keys of one hash differ in name all the same.
+    """
+    ordered = keys.distinct().withColumn("_h", F.xxhash64(*columns))
+    ordered = ordered.repartitionByRange("_h").sortWithinPartitions("_h", *columns).drop("_h")
     return durable(ordered.withColumn("name", F.monotonically_increasing_id()))
 
 
@@ -34,16 +39,19 @@ def block_names(texts: DataFrame, block: int = 4096) -> DataFrame:
     text = F.coalesce(F.col("text"), F.lit(""))
     # One pass of a pattern over the text; substring() by position would start from its beginning for each block.
     cut = F.when(text == "", F.array(F.lit(""))).otherwise(F.regexp_extract_all(text, F.lit(f"(?s).{{1,{block}}}"), F.lit(0)))
-    blocks = texts.select("row_key", cut.alias("cut")).select(
-        "row_key", F.posexplode("cut").alias("pos", "block"), (F.size("cut") - 1).alias("last")
+    blocks = durable(
+        texts.select("row_key", cut.alias("cut")).select(
+            "row_key", F.posexplode("cut").alias("pos", "block"), (F.size("cut") - 1).alias("last")
+        )
     )
     widest = blocks.agg(F.max("last")).first()[0]
     if widest is None:
         return texts.select("row_key", F.lit(0).alias("level"), F.lit(0).cast("long").alias("name"))
-    level = blocks.join(_named(blocks.select("block"), ["block"]), "block").select("row_key", "pos", "last", "name")
+    level = join_apart(blocks, _named(blocks.select("block"), ["block"]), ["block"])
+    level = durable(level.select("row_key", "pos", "last", "name"))
     done = level.where("last = 0").select("row_key", F.lit(0).alias("level"), "name")
     for depth in range(1, math.ceil(math.log2(widest + 1)) + 1):
-        pairs = (
+        pairs = durable(
             level.where("last > 0")
             .groupBy("row_key", F.expr("pos div 2").alias("pos"), F.expr("cast(last div 2 as int)").alias("last"))
             .agg(
@@ -51,11 +59,8 @@ def block_names(texts: DataFrame, block: int = 4096) -> DataFrame:
                 F.coalesce(F.max(F.when(F.col("pos") % 2 == 1, F.col("name"))), F.lit(-1)).alias("right"),
             )
         )
-        level = durable(
-            pairs.join(_named(pairs.select("left", "right"), ["left", "right"]), ["left", "right"]).select(
-                "row_key", "pos", "last", "name"
-            )
-        )
+        names = _named(pairs.select("left", "right"), ["left", "right"])
+        level = durable(join_apart(pairs, names, ["left", "right"]).select("row_key", "pos", "last", "name"))
         done = done.union(level.where("last = 0").select("row_key", F.lit(depth).alias("level"), "name"))
     return done
 
@@ -63,6 +68,9 @@ def block_names(texts: DataFrame, block: int = 4096) -> DataFrame:
 def exact_duplicates(docs: DataFrame, block: int = 4096) -> DataFrame:
     """One row per row of docs: doc_id, keep_id, group_size, kept, text_sha256.
 
+    Block naming runs over the texts that share their (length, 64-bit hash) with another; where that occurs once, the
+    text differs from all others for certain and is named by it.
+
     Texts are equal when identical after lower-casing A-Z only; a null text is the empty one. Of equal texts the
     row with the largest doc_id stays. Rows are told apart by doc_id: repeated doc_ids with one text count each in
     group_size and are kept or dropped together; a null doc_id is smaller than any other and is kept only where its
@@ -85,16 +93,15 @@ def exact_duplicates(docs: DataFrame, block: int = 4096) -> DataFrame:
     texts = maybe_among(texts, candidates.select("row_key.id"), "id").withColumn("text", folded)
     moved = texts.select(F.struct("id", F.length("text").alias("n"), F.xxhash64("text").alias("h")).alias("row_key"), "text")
     moved = durable(moved.join(candidates, "row_key", "left_semi").distinct())
-    marked = rows.join(block_names(moved, block), "row_key", "left")
-    # Texts that were never moved are unique, and so is their (length, hash): it names them below all levels.
-    marked = marked.withColumns(
-        {"level": F.coalesce(F.col("level"), -1 - F.col("n")), "name": F.coalesce("name", "h")}
-    )
-    groups = marked.groupBy("level", "name").agg(
+    named = block_names(moved, block)
+    marked = durable(rows.join(named, "row_key", "left").select("doc_id", "text_sha256", "level", "name"))
+    # Texts that were never moved are unique, so they are groups of their own.
+    groups = marked.where("level is not null").groupBy("level", "name").agg(
         F.max("doc_id").alias("keep_id"), F.count(F.lit(1)).alias("group_size")
     )
-    hot = groups.where("group_size > 1")
-    out = marked.join(hot, ["level", "name"], "left")
+    groups = groups.where("group_size > 1")
+    out = join_apart(marked.where("level is not null"), groups, ["level", "name"], "left")
+    out = out.unionByName(marked.where("level is null"), allowMissingColumns=True)
     keep = F.when(F.col("group_size").isNull(), F.col("doc_id")).otherwise(F.col("keep_id"))
     return out.select(
         "doc_id",
@@ -106,19 +113,19 @@ def exact_duplicates(docs: DataFrame, block: int = 4096) -> DataFrame:
 
 
 def drop_exact_duplicates(docs: DataFrame, block: int = 4096) -> DataFrame:
-    """The rows of docs that stay, with all their columns.
+    """The rows of docs that stay, with all their columns, whatever those are called.
 
-    Repeated rows of one doc_id and text collapse to one. docs' own columns are untouched; helper columns have
-    names that start with an underscore.
+    Repeated rows of one doc_id and text collapse to one.
     """
-    judged = exact_duplicates(docs, block).where("kept").groupBy("doc_id", "text_sha256").count()
-    verdict = durable(judged.select(F.col("doc_id").alias("_id"), F.col("text_sha256").alias("_sha"), "count"))
-    sha = F.sha2(ascii_lower(F.coalesce(F.col("text"), F.lit(""))), 256)
-    same = F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_own") == F.col("_sha"))
-    kept = docs.withColumn("_own", sha).join(verdict.drop("count"), same, "left_semi")
+    judged = durable(exact_duplicates(docs, block))
+    name, sha = free_name(docs, "_lost"), free_name(docs, "_sha")
+    digest = F.sha2(ascii_lower(F.coalesce(docs["text"], F.lit(""))), 256)
+    lost = judged.where("not kept").select(F.col("doc_id").alias(name), F.col("text_sha256").alias(sha)).distinct()
+    same = lambda d, x: d["doc_id"].eqNullSafe(x[name]) & (F.sha2(ascii_lower(F.coalesce(d["text"], F.lit(""))), 256) == x[sha])
+    kept = without(docs, durable(lost), name, same)
     # Texts move once more only where rows are repeated at all.
-    repeated = verdict.where("count > 1").limit(1).count()
-    return (kept.dropDuplicates(["doc_id", "_own"]) if repeated else kept).drop("_own")
+    again = judged.where("kept").groupBy("doc_id", "text_sha256").count().where("count > 1").limit(1).count()
+    return kept.withColumn(sha, digest).dropDuplicates(["doc_id", sha]).drop(sha) if again else kept
 
 
 ORACLE = """
