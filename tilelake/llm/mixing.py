@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from tilelake.llm.common import durable
+from tilelake.llm.common import durable, free_name, without
 
 LEVELS = ["domain", "lang", "source"]
 RANGES = 4096
@@ -151,8 +151,10 @@ def select_mixed(docs: DataFrame, weights: DataFrame, **options) -> DataFrame:
 
     Repeated rows of one doc_id are selected together if one of them is.
     """
-    chosen = mixed(docs, weights, **options).where("copies > 0").select(F.col("doc_id").alias("_chosen")).distinct()
-    return docs.join(chosen, F.col("doc_id").eqNullSafe(F.col("_chosen")), "left_semi")
+    name = free_name(docs, "_left")
+    judged = mixed(docs, weights, **options).groupBy("doc_id").agg(F.max("copies").alias("copies"))
+    left = durable(judged.where("copies = 0").select(F.col("doc_id").alias(name)))
+    return without(docs, left, name, lambda d, x: d["doc_id"].eqNullSafe(x[name]))
 
 
 #: The production mixture of the query and the pipeline: relative weights of nodes.

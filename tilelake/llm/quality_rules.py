@@ -11,10 +11,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tilelake.llm.common import WORD_HASHES
+from tilelake.llm.common import free_name, sorted_distinct, split_column, text_slices, word_hashes, words_of_column
 
 SYMBOLS = "#*$%&|<>"
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
@@ -35,50 +36,84 @@ RATIOS = {
 }
 
 
-_SPACE = str.maketrans("", "", " \t\n\x0b\x0c\r")
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 
 
-def repeated_words(words: list[bytes], window: int = 5) -> int:
-    """Words that lie in a window of words which occurs twice or more in the text, its first place included."""
-    n = len(words) - window + 1
+def per_text(values: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Sums of values over runs of the given sizes, some of which may be 0."""
+    total = np.append(0, np.cumsum(values, dtype=np.int64))
+    ends = np.cumsum(sizes)
+    return total[ends] - total[ends - sizes]
+
+
+def distinct_per_text(codes: np.ndarray, sizes: np.ndarray, n_codes: int) -> np.ndarray:
+    text = np.repeat(np.arange(len(sizes)), sizes)
+    pairs = sorted_distinct(text * max(1, n_codes) + codes)
+    return np.bincount(pairs // max(1, n_codes), minlength=len(sizes))
+
+
+def repeated_words(hashes: np.ndarray, sizes: np.ndarray, window: int = 5) -> np.ndarray:
+    """Of each text the words that lie in a window of words which occurs twice or more in it, its first place included.
+
+    hashes are the 64-bit hashes of all texts' words in turn. A window's code has its text's number in it, so that equal
+    codes are of one text.
+    """
+    n = len(hashes) - window + 1
     if n < 2:
-        return 0
-    h = np.fromiter(map(WORD_HASHES.__getitem__, words), np.uint64, len(words))
-    code = np.zeros(n, np.uint64)
+        return np.zeros(len(sizes), np.int64)
+    text = np.repeat(np.arange(len(sizes)), sizes)
+    code = (text[:n].astype(np.uint64) + np.uint64(1)) * _ODD
     for k in range(window):
-        code = (code ^ h[k : k + n]) * _ODD
+        code = (code ^ hashes[k : k + n]) * _ODD
         code ^= code >> np.uint64(29)
-    order = np.argsort(code, kind="stable")
+    inside = np.flatnonzero(text[:n] == text[window - 1 :])
+    order = inside[np.argsort(code[inside])]
     same = code[order[1:]] == code[order[:-1]]
-    if not same.any():
-        return 0
     twice = np.zeros(n, bool)
     twice[order[1:][same]] = True
     twice[order[:-1][same]] = True
-    edge = np.zeros(len(words) + 1, np.int64)
+    edge = np.zeros(len(hashes) + 1, np.int64)
     starts = np.flatnonzero(twice)
-    np.add.at(edge, starts, 1)
-    np.add.at(edge, starts + window, -1)
-    return int((np.cumsum(edge[:-1]) > 0).sum())
+    edge[starts] += 1
+    edge[starts + window] -= 1
+    return per_text(np.cumsum(edge[:-1]) > 0, sizes)
+
+
+def bytes_per_text(texts: pa.Array, low: int, high: int) -> np.ndarray:
+    """How many bytes of each text lie between two values; texts is an Arrow array of strings without nulls."""
+    buffers = texts.buffers()
+    kind = np.int64 if pa.types.is_large_string(texts.type) else np.int32
+    ends = np.frombuffer(buffers[1], kind)[texts.offset : texts.offset + len(texts) + 1].astype(np.int64)
+    data = np.frombuffer(buffers[2], np.uint8)[ends[0] : ends[-1]] if buffers[2] and len(texts) else np.empty(0, np.uint8)
+    return per_text((data >= low) & (data <= high), np.diff(ends))
+
+
+def measures(texts) -> list[np.ndarray]:
+    """COUNTS and EXTRA of a column of texts; a null text has no words."""
+    if isinstance(texts, pa.ChunkedArray):
+        texts = texts.combine_chunks()
+    texts = pc.fill_null(texts, "")
+    codes, sizes, words = words_of_column(texts, lower=False)
+    long = np.fromiter(map(len, map(bytes.decode, words)), np.int64, len(words))
+    line_codes, line_sizes, lines = split_column(texts, lambda x: pc.split_pattern(x, "\n"))
+    worded = pc.greater(pc.binary_length(pc.ascii_trim_whitespace(lines)), 0).to_numpy(zero_copy_only=False)[line_codes]
+    with_words = per_text(worded, line_sizes)
+    return [
+        sizes,
+        per_text(long[codes], sizes),
+        pc.count_substring_regex(texts, f"[{SYMBOLS}]").to_numpy(zero_copy_only=False),
+        with_words - distinct_per_text(line_codes[worded], with_words, len(lines)),
+        repeated_words(word_hashes(words)[codes], sizes),
+        with_words,
+        bytes_per_text(texts, ord("A"), ord("Z")),
+        bytes_per_text(texts, ord("0"), ord("9")),
+        distinct_per_text(codes, sizes, len(words)),
+    ]
 
 
-def measure(text: str) -> list[int]:
+def measure(text: str | None) -> list[int]:
     """COUNTS and EXTRA of one text."""
-    raw = text.encode()
-    words = raw.split()
-    lines = [x for x in raw.split(b"\n") if x.strip()]
-    return [
-        len(words),
-        len(text.translate(_SPACE)) if not text.isascii() else sum(map(len, words)),
-        sum(map(text.count, SYMBOLS)),
-        len(lines) - len(set(lines)),
-        repeated_words(words),
-        len(lines),
-        len(raw) - len(raw.translate(None, b"ABCDEFGHIJKLMNOPQRSTUVWXYZ")),
-        len(raw) - len(raw.translate(None, b"0123456789")),
-        len(set(words)),
-    ]
+    return [int(x[0]) for x in measures(pa.array([text], pa.string()))]
 
 
 def with_counts(docs: DataFrame, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -86,13 +121,12 @@ def with_counts(docs: DataFrame, keys: tuple[str, ...] = ("doc_id",)) -> DataFra
     names = [*COUNTS, *EXTRA]
 
     def run(batches):
-        for batch in batches:
-            rows = [measure(x or "") for x in batch.column("_text").to_pylist()]
-            columns = [batch.column(k) for k in keys]
-            columns += [pa.array(c, pa.int64()) for c in (zip(*rows, strict=True) if rows else [[]] * len(names))]
-            yield pa.RecordBatch.from_arrays(columns, [*keys, *names])
+        for batch in text_slices(batches):
+            counts = [pa.array(c, pa.int64()) for c in measures(batch.column("text"))]
+            yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keys), *counts], [*keys, *names])
+        pa.default_memory_pool().release_unused()
 
-    source = docs.select(*keys, F.col("text").alias("_text"))
+    source = docs.select(*keys, "text")
     schema = ", ".join(f"`{k}` {source.schema[k].dataType.simpleString()}" for k in keys)
     return source.mapInArrow(run, schema + "".join(f", {n} long" for n in names))
 
@@ -188,18 +222,14 @@ def verdict(rules: list[list[Condition]]) -> Column:
 
 
 def fit(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS, **options) -> list[list[Condition]]:
-    """Rules from at most train_rows labelled documents (quality 1 good, 0 bad; null labels are left out).
+    """Rules from about train_rows labelled documents (quality 1 good, 0 bad; null labels are left out), or all if fewer.
 
-    Of several labels for one doc_id the lowest holds. The bound keeps what reaches the driver at train_rows rows of
-    small integers; which rows are taken depends on a hash of doc_id and not on order or partitioning.
+    Of several labels for one doc_id the lowest holds. The bound keeps what reaches the driver at about train_rows rows
+    of small integers; which rows are taken depends on a hash of doc_id and not on order or partitioning.
     """
-    chosen = (
-        labels.where("doc_id is not null and quality is not null")
-        .groupBy("doc_id")
-        .agg(F.min("quality").alias("_quality"))
-        .orderBy(F.xxhash64("doc_id"), "doc_id")
-        .limit(train_rows)
-    )
+    known = labels.where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("_quality"))
+    share = train_rows / max(1, known.count())
+    chosen = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) < int(share * (1 << 20))) if share < 1 else known
     some = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
     table = with_counts(some, ("doc_id", "_quality")).dropDuplicates(["doc_id"]).orderBy("doc_id").toPandas()
     counts = {c: table[c].to_numpy(np.int64) for c in [*COUNTS, *EXTRA]}
@@ -222,20 +252,20 @@ def judged(docs: DataFrame, rules: list[list[Condition]], keys: tuple[str, ...]
 
 
 def drop_poor(docs: DataFrame, rules: list[list[Condition]]) -> DataFrame:
-    """The rows of docs that are kept, with all their columns, without a shuffle.
+    """The rows of docs that are kept, with all their columns, whatever those are called, and without a shuffle.
 
     The counts are one struct column beside the row, and the decision list filters on it.
     """
     names = [*COUNTS, *EXTRA]
-    kind = "struct<" + ",".join(f"{n}:bigint" for n in names) + ">"
-
-    @F.pandas_udf(kind)
-    def counted(text):
-        import pandas as pd
-
-        return pd.DataFrame([measure(x or "") for x in text], columns=names)
-
-    rows = docs.withColumn("_quality", counted(F.col("text")))
-    failed = "_quality.n_words < 10 OR 100 * _quality.n_repeat_words > 20 * _quality.n_words"
-    rejecting = [" AND ".join(c.sql("_quality.") for c in rule) for rule in rules]
-    return rows.where(f"NOT ({' OR '.join(f'({x})' for x in [failed, *rejecting])})").drop("_quality")
+    own = free_name(docs, "_quality")
+
+    @F.arrow_udf("struct<" + ",".join(f"{n}:bigint" for n in names) + ">")
+    def counted(text: pa.Array) -> pa.Array:
+        parts = [measures(x.column("text")) for x in text_slices([pa.RecordBatch.from_arrays([text], ["text"])])]
+        columns = [np.concatenate(c) for c in zip(*parts, strict=True)] if parts else [np.empty(0, np.int64)] * len(names)
+        return pa.StructArray.from_arrays([pa.array(c, pa.int64()) for c in columns], names)
+
+    rows = docs.withColumn(own, counted(F.col("text")))
+    failed = f"{own}.n_words < 10 OR 100 * {own}.n_repeat_words > 20 * {own}.n_words"
+    rejecting = [" AND ".join(c.sql(f"{own}.") for c in rule) for rule in rules]
+    return rows.where(f"NOT ({' OR '.join(f'({x})' for x in [failed, *rejecting])})").drop(own)
