@@ -9,10 +9,12 @@ a batch of words are rows of one array, so that one numpy step makes one merge i
 from __future__ import annotations
 
 import base64
+import gc
 import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 
@@ -20,6 +22,8 @@ from tilelake.llm.common import text_slices
 
 NONE = (1 << 31) - 1
 POS_BITS = 24
+#: Longer words have a tree of their own, outside numpy: it makes one merge at a time, and one word has but one.
+TOGETHER = 256
 
 
 class Ranks:
@@ -40,6 +44,8 @@ class Ranks:
                     pairs[a << 20 | b] = i
         self.keys = np.fromiter(sorted(pairs), np.int64, len(pairs))
         self.joined = np.array([pairs[k] for k in self.keys.tolist()], np.int64)
+        self.pairs = None
+        self.flat_bytes = pa.array(self.bytes_of, pa.binary())
 
     def join(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         key = a << 20 | b
@@ -55,6 +61,8 @@ class Ranks:
             whole = self.ranks.get(word)
             if whole is not None:
                 out[k] = whole.to_bytes(4, "little")
+            elif len(word) > TOGETHER:
+                out[k] = self._merge_long(word)
             elif word:
                 sizes.setdefault(1 << (len(word) - 1).bit_length(), []).append(k)
         for width, members in sizes.items():
@@ -109,6 +117,50 @@ class Ranks:
             out[k] = ids[start:end]
             start = end
 
+    def _merge_long(self, word: bytes) -> bytes:
+        """One word by the same tree with Python's integers, which hold a rank and a position of any size."""
+        if self.pairs is None:
+            self.pairs = dict(zip(self.keys.tolist(), self.joined.tolist(), strict=True))
+        n = len(word)
+        width = 1 << (n - 1).bit_length()
+        shift = width.bit_length()
+        rank_of = self.pairs.get
+        token = [*self.single[np.frombuffer(word, np.uint8)].tolist(), -1]
+        after, before = [*range(1, n + 1), n], [*range(-1, n)]
+        none = NONE << shift
+        leaves = [rank_of(a << 20 | b, NONE) << shift | i for i, (a, b) in enumerate(zip(token, token[1:-1], strict=False))]
+        tree = [none] * width + leaves + [none] * (width - len(leaves))
+        for node in range(width - 1, 0, -1):
+            a, b = tree[2 * node], tree[2 * node + 1]
+            tree[node] = a if a < b else b
+
+        def put(at, value):
+            node = at + width
+            tree[node] = value
+            while node > 1:
+                low = tree[node ^ 1]
+                node >>= 1
+                value = value if value < low else low
+                if tree[node] == value:
+                    return
+                tree[node] = value
+
+        while tree[1] < none:
+            at, rank = tree[1] & (1 << shift) - 1, tree[1] >> shift
+            gone = after[at]
+            follow = after[gone]
+            token[at], after[at], token[gone] = rank, follow, -1
+            put(gone, none)
+            if follow < n:
+                before[follow] = at
+                put(at, rank_of(rank << 20 | token[follow], NONE) << shift | at)
+            else:
+                put(at, none)
+            back = before[at]
+            if back >= 0:
+                put(back, rank_of(token[back] << 20 | rank, NONE) << shift | back)
+        return np.array([x for x in token[:n] if x >= 0], "<u4").tobytes()
+
     @staticmethod
     def _set(tree, row, pos, rank, width):
         node = pos + width
@@ -122,27 +174,40 @@ class Ranks:
     def decode(self, ids: bytes) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, np.frombuffer(ids, "<u4").tolist()))
 
+    def decode_all(self, ids: np.ndarray, starts: np.ndarray) -> list[memoryview]:
+        """The bytes of runs of ids that start at `starts`, whose last entry is the number of ids."""
+        parts = self.flat_bytes.take(pa.array(ids.astype(np.int32)))
+        ends = np.frombuffer(parts.buffers()[1], np.int32)[: len(ids) + 1][starts].tolist()
+        data = memoryview(parts.buffers()[2]) if parts.buffers()[2] else memoryview(b"")
+        return [data[x:y] for x, y in zip(ends, ends[1:], strict=False)]
+
 
 MARKS = ".,;:!?"
 
 
 class PieceCoder:
-    """Encodes texts by way of caches of limited size, without changing any result.
+    """Encodes texts by way of a cache of limited size, without changing any result.
 
     A pre-token never crosses a single space or a single line feed that stands between two characters other than
-    white space, so a text may be cut there and equal pieces need encoding once. Any other white space sends the
-    text through the full pattern. `encode_words` takes distinct pre-tokens and returns their ids as bytes.
+    white space, so a text may be cut there and equal pieces need encoding once. Cutting, finding the distinct pieces and
+    putting their ids in a row are Arrow's work; a text with any other white space goes through the full pattern.
+    A piece that begins a line has a line feed before it, others have none and stand for a space and the piece.
+    `encode_words` takes distinct pre-tokens and returns their ids as bytes.
     """
 
     #: Encodes one text that cannot be cut, where that is not done by way of pre-tokens.
     encode_whole = None
 
-    def __init__(self, pattern: str, encode_words, limit: int = 200_000):
+    def __init__(self, pattern: str, encode_words, limit: int = 500_000):
         self.pattern, self.encode_words, self.limit = regex.compile(pattern), encode_words, limit
         self.word: dict[str, bytes] = {}
+        self.piece: dict[str, bytes | None] = {}
         self.marks: dict[str, bytes] = {}
-        self.head: dict[str, bytes | None] = {}
-        self.tail: dict[str, bytes | None] = {}
+        self.feed = b""
+
+    def clear(self) -> None:
+        self.word.clear()
+        self.piece.clear()
 
     def _learn(self, pretokens: set[str]) -> None:
         new = [x for x in pretokens if x not in self.word]
@@ -151,28 +216,42 @@ class PieceCoder:
             new = list(pretokens)
         self.word.update(zip(new, self.encode_words(new), strict=True))
 
-    def _fill(self, cache: dict, pieces: set[str], lead: str) -> None:
-        new = [x for x in pieces if x not in cache]
-        if len(cache) + len(new) > self.limit:
-            cache.clear()
-            new = list(pieces)
-        clean = [x for x in new if x.split() == [x]]
-        if len(clean) < len(new):
-            cache.update(dict.fromkeys(set(new).difference(clean)))
-        # A word and the mark after it are pre-tokens of their own, so the word is looked up without the mark.
-        marked = [x for x in clean if x[-1] in MARKS and x[:-1].isalpha()]
-        plain = {*clean}.difference(marked).union([y for x in marked if (y := x[:-1]) not in cache])
-        cache.update(zip(plain, self.pieces(list(plain), lead), strict=True))
-        if marked and not self.marks:
+    def _fill(self, pieces: list[str]) -> None:
+        """Ids of pieces, which are distinct, in the cache; None where a piece has white space or nothing in it."""
+        new = set(pieces).difference(self.piece)
+        if len(self.piece) + len(new) > self.limit:
+            self.piece.clear()
+            new = set(pieces)
+        if not new:
+            return
+        if not self.marks:
             self.marks = dict(zip(MARKS, self.encode_words(list(MARKS)), strict=True))
-        for x in marked:
-            cache[x] = cache[x[:-1]] + self.marks[x[-1]]
+            self.feed = self.encode_words(["\n"])[0]
+        cache, feed = self.piece, self.feed
+        heads = {x for x in new if x[:1] == "\n"}
+        cache.update(self._some([x[1:] for x in heads], "", "\n", feed))
+        cache.update(self._some(list(new.difference(heads)), " ", "", b""))
+        cache["\n"] = feed
+
+    def _some(self, pieces: list[str], lead: str, before: str, feed: bytes):
+        """(before + piece, feed + its ids) of pieces that stand after `lead`."""
+        clean = [x for x in pieces if x.split() == [x]]
+        yield from dict.fromkeys([before + x for x in set(pieces).difference(clean)] if len(clean) < len(pieces) else ()).items()
+        # A word and the mark after it are pre-tokens of their own, so the word is looked up without the mark.
+        marks = self.marks
+        marked = {x for x in clean if x[-1] in marks and x[:-1].isalpha()}
+        plain = {x[:-1] for x in marked}
+        plain.update(x for x in clean if x not in marked)
+        plain = list(plain)
+        ids = dict(zip(plain, self.pieces(plain, lead), strict=True))
+        for x in clean:
+            yield before + x, feed + (ids[x[:-1]] + marks[x[-1]] if x in marked else ids[x])
 
     def pieces(self, pieces: list[str], lead: str) -> list[bytes]:
         """Ids of pieces without white space, each after `lead`."""
         split = [self.pattern.findall(lead + x) for x in pieces]
-        self._learn({x for parts in split for x in parts})
-        word = self.word
+        word = dict.fromkeys(x for parts in split for x in parts)
+        word = dict(zip(word, self.encode_words(list(word)), strict=True))
         return [word[parts[0]] if len(parts) == 1 else b"".join([word[x] for x in parts]) for parts in split]
 
     def _whole(self, text: str) -> bytes:
@@ -182,39 +261,50 @@ class PieceCoder:
         self._learn(set(parts))
         return b"".join(map(self.word.__getitem__, parts))
 
-    def encode(self, texts: list[str], group: int = 1 << 21) -> list[bytes]:
+    def encode(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers."""
-        out, start, size = [], 0, 0
-        for end, text in enumerate(texts, 1):
-            size += len(text)
-            if size >= group or end == len(texts):
-                out += self._encode(texts[start:end])
-                start, size = end, 0
-        return out
-
-    def _encode(self, texts):
-        cut = [[line.split(" ") for line in text.split("\n")] for text in texts]
-        heads, tails = set(), set()
-        for lines in cut:
-            for pieces in lines:
-                heads.add(pieces[0])
-                tails.update(pieces[1:] if len(pieces) > 1 else ())
-        self._fill(self.head, heads, "")
-        self._fill(self.tail, tails, " ")
-        feed, head, tail = self.encode_words(["\n"])[0], self.head, self.tail
-        out = []
-        for text, lines in zip(texts, cut, strict=True):
-            try:
-                got = []
-                for pieces in lines:
-                    got.append(feed)
-                    got.append(head[pieces[0]])
-                    got += map(tail.__getitem__, pieces[1:])
-                out.append(b"".join(got[1:]) if text else b"")
-            except TypeError:  # None among them: white space that the cut does not cover
-                out.append(None)
-        # Learning may empty the caches, so such texts come after those that use them.
-        return [self._whole(text) if ids is None else ids for text, ids in zip(texts, out, strict=True)]
+        ids, starts = self.encode_column(pa.array(texts, pa.string()))
+        return [ids[a:b].tobytes() for a, b in zip(starts.tolist(), starts[1:].tolist(), strict=False)]
+
+    def encode_column(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        # Very many small objects that hold no others: looking for cycles among them takes longer than the work.
+        gc.disable()
+        try:
+            return self._encode_column(texts)
+        finally:
+            gc.enable()
+
+    def _encode_column(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts of an Arrow array (null: empty) one after the other, and where each text's begin, and the end."""
+        if isinstance(texts, pa.ChunkedArray):
+            texts = texts.combine_chunks()
+        texts = pc.fill_null(texts, "")
+        lines = pc.binary_join_element_wise("\n", pc.replace_substring(texts, "\n", " \n"), "")
+        cut = pc.split_pattern(lines, " ")
+        coded = cut.flatten().dictionary_encode()
+        ends, codes = cut.offsets.to_numpy().astype(np.int64), coded.indices.to_numpy()
+        distinct = coded.dictionary.to_pylist()
+        self._fill(distinct)
+        found = list(map(self.piece.__getitem__, distinct))
+        missing = np.array([x is None for x in found], bool)
+        bare = np.array([x == "\n" for x in distinct], bool)
+        # An empty line is white space that the cut does not cover, but for a line feed that ends the text.
+        odd = missing[codes] | bare[codes]
+        last = ends[1:] - 1
+        odd[last] = missing[codes[last]]
+        whole = np.flatnonzero(np.add.reduceat(odd, ends[:-1]) > 0) if len(texts) else np.empty(0, np.int64)
+        values = pa.array([x or b"" for x in found], pa.binary()).take(coded.indices)
+        places = np.frombuffer(values.buffers()[1], np.int32)[: len(codes) + 1].astype(np.int64) // 4
+        ids = np.frombuffer(values.buffers()[2], "<u4") if values.buffers()[2] else np.empty(0, "<u4")
+        starts, stops = places[ends[:-1]] + len(self.feed) // 4, places[ends[1:]]
+        if len(whole):
+            again = {i: np.frombuffer(self._whole(texts[i].as_py()), "<u4") for i in whole.tolist()}
+            parts = [again[i] if i in again else ids[a:b] for i, (a, b) in enumerate(zip(starts.tolist(), stops.tolist(), strict=True))]
+            return np.concatenate(parts), np.append(0, np.cumsum([len(x) for x in parts]))
+        keep = np.ones(len(ids), bool)
+        for k in range(len(self.feed) // 4):
+            keep[starts - 1 - k] = False
+        return ids[: places[-1]][keep[: places[-1]]] if len(texts) else ids, np.append(0, np.cumsum(stops - starts))
 
 
 _CODERS: dict[tuple, tuple[Ranks, PieceCoder]] = {}
@@ -231,42 +321,36 @@ def coder(path: str, pattern: str) -> tuple[Ranks, PieceCoder]:
     return _CODERS[path, pattern]
 
 
-def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = False, keep_text: bool = False) -> DataFrame:
+def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = False, keep_text: bool = False, forget: bool = False) -> DataFrame:
     """(doc_id, text) -> doc_id, n_tokens, ids_sha256, decoded_sha256, and on demand ids and decoded text.
 
     One row per input row, in the partitions of docs and without a shuffle. A null text counts as the empty one,
     which has no tokens. path is the rank file, which must be at the same place on every executor.
+    forget: a worker drops what it knows of words after each task, to leave memory to other operators' tasks.
     """
 
     def run(batches):
         ranks, pieces = coder(path, pattern)
         for batch in text_slices(batches):
-            texts = [x or "" for x in batch.column("text").to_pylist()]
-            ids = pieces.encode(texts)
-            plain = [ranks.decode(x) for x in ids]
+            ids, starts = pieces.encode_column(batch.column("text"))
+            plain = ranks.decode_all(ids, starts)
+            bounds = starts.tolist()
             columns = [
                 batch.column("doc_id").cast(pa.int64()),
-                pa.array([len(x) // 4 for x in ids], pa.int64()),
-                pa.array([hashlib.sha256(x).hexdigest() for x in ids], pa.string()),
+                pa.array(np.diff(starts), pa.int64()),
+                pa.array([hashlib.sha256(ids[a:b]).hexdigest() for a, b in zip(bounds, bounds[1:], strict=False)], pa.string()),
                 pa.array([hashlib.sha256(x).hexdigest() for x in plain], pa.string()),
             ]
             names = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             if keep_ids:
-                columns += [
-                    pa.ListArray.from_arrays(
-                        pa.array(np.cumsum([0] + [len(x) // 4 for x in ids]), pa.int32()),
-                        pa.array(np.frombuffer(b"".join(ids), "<i4")),
-                    ),
-                ]
+                columns.append(pa.ListArray.from_arrays(pa.array(starts, pa.int32()), pa.array(ids.view("<i4"))))
                 names += ["ids"]
             if keep_text:
-                columns.append(pa.array([x.decode("utf-8", "replace") for x in plain], pa.string()))
+                columns.append(pa.array([bytes(x).decode("utf-8", "replace") for x in plain], pa.string()))
                 names += ["decoded"]
             yield pa.RecordBatch.from_arrays(columns, names)
-        # A worker may go on with other operators' tasks: what it knows of this one's words is not kept.
-        pieces_of = coder(path, pattern)[1]
-        for cache in (pieces_of.word, pieces_of.head, pieces_of.tail):
-            cache.clear()
+        if forget:
+            pieces.clear()
         pa.default_memory_pool().release_unused()
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
