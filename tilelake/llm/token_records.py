@@ -13,19 +13,21 @@ from __future__ import annotations
 
 import bisect
 import os
+import re
 import struct
 import uuid
 import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyarrow import fs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tilelake.llm.byte_bpe import PieceCoder
-from tilelake.llm.common import durable, shared_folder, text_slices
+from tilelake.llm.common import durable, passing, shared_folder, text_slices
 
 #: Fixed: the constant added to a rotated checksum, so that checksums stored beside data do not look like data's own.
 MASK_DELTA = 0xA282EAD8
@@ -79,7 +81,7 @@ _LIBRARY: dict[str, tuple] = {}
 
 
 def library_coder(path: str):
-    """Encodes as tokenizers' encode(text, add_special_tokens=False) would, distinct pre-tokens once.
+    """(encode, its PieceCoder): encodes as tokenizers' encode(text, add_special_tokens=False) would, distinct pre-tokens once.
 
     Texts that hold the text of an added token go to the library whole, which may give them the added token's id.
     """
@@ -113,53 +115,87 @@ def library_coder(path: str):
                     out += [raw[a:b] for a, b in zip(starts, [*(4 * c for c in cuts), len(raw)], strict=True)]
                 return out
 
-        pieces = Pieces(_tokenizer_assets.PATTERN, lambda words: [whole(x) for x in words], limit=500_000)
+        pieces = Pieces(_tokenizer_assets.PATTERN, lambda words: [whole(x) for x in words], limit=700_000)
+        marks = pc.MatchSubstringOptions("|".join(map(re.escape, added)))
 
-        def encode(texts):
-            out = pieces.encode(["" if any(a in x for a in added) else x for x in texts])
-            for k, text in enumerate(texts):
-                if any(a in text for a in added):
-                    out[k] = whole(text)
-            return out
+        def encode(texts: pa.Array):
+            """Ids of all texts in turn and where each text's begin; null counts as empty."""
+            texts = pc.fill_null(texts, "")
+            special = pc.call_function("match_substring_regex", [texts], marks).to_numpy(zero_copy_only=False) if added else np.zeros(len(texts), bool)
+            ids, starts = pieces.encode_column(pc.if_else(pa.array(special), "", texts))
+            if not special.any():
+                return ids, starts
+            parts = [np.frombuffer(whole(texts[i].as_py()), "<u4") if special[i] else ids[starts[i] : starts[i + 1]] for i in range(len(texts))]
+            return np.concatenate(parts), np.append(0, np.cumsum([len(x) for x in parts]))
 
-        _LIBRARY[path] = (encode,)
-    return _LIBRARY[path][0]
+        _LIBRARY[path] = (encode, pieces)
+    return _LIBRARY[path]
 
 
-def _bounds(docs: DataFrame, shards: int) -> list[int]:
-    """At most `shards` - 1 doc_ids that cut the rows into even ranges."""
+class Shards:
+    """Which shard a row goes to: shards ascend with doc_id, rows without one come first.
+
+    cuts are doc_ids that cut the rows into even ranges. A doc_id that several cuts name, or the rows without one where
+    they are many, have several shards of their own, among which rows are dealt by their text.
+    """
+
+    def __init__(self, cuts: list[int], nulls: int):
+        self.cuts = sorted({*cuts})
+        self.nulls = max(1, nulls)
+        self.first, at = [], self.nulls
+        self.own = {c: cuts.count(c) for c in self.cuts}
+        for c in self.cuts:
+            self.first.append(at)
+            at += 1 + (self.own[c] if self.own[c] > 1 else 0)
+        self.first.append(at)
+        self.count = at + 1
+
+    def of(self, doc_id: int | None, text_crc: int) -> int:
+        if doc_id is None:
+            return text_crc % self.nulls
+        at = bisect.bisect_left(self.cuts, doc_id)
+        own = self.own.get(doc_id, 1)
+        return self.first[at] + (1 + text_crc % own if own > 1 else 0)
+
+
+def shards_of(docs: DataFrame, shards: int | None, rows_each: int = 50_000) -> Shards:
+    """By default as many shards as shuffle partitions, or more where a shard would get more than rows_each rows."""
+    n, nulls = docs.agg(F.count(F.lit(1)), F.count(F.when(F.col("doc_id").isNull(), 1))).first()
+    shards = shards or max(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-n // rows_each))
     cuts = [k / shards for k in range(1, shards)]
     got = docs.agg(F.percentile_approx("doc_id", cuts, 100 * shards)).first()[0] if cuts else None
-    return sorted({*(got or [])})
+    return Shards(list(got or []), shards * nulls // max(1, n))
 
 
 def write_records(docs: DataFrame, path: str, folder: str, shards: int | None = None) -> DataFrame:
     """Encode (doc_id, text), write shards in ascending doc_id order under folder, and return their manifest.
 
     A null text counts as empty; each document ends with END_ID. Rows without a doc_id come first, repeated doc_ids in
-    order of their records. Ranges come from a scan of doc_id alone, so texts are encoded
+    order of their shards and records. Ranges come from a scan of doc_id alone, so texts are encoded
     once; what moves through the shuffle is the packed records.
     """
     spark = docs.sparkSession
-    shards = shards or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    cuts = _bounds(docs, shards)
+    plan = shards_of(docs, shards)
     job = f"{folder.rstrip('/')}/token-records-{uuid.uuid4().hex}"
 
     def encoded(batches):
-        encode = library_coder(path)
-        for batch in text_slices(batches):
-            ids = batch.column("doc_id").to_pylist()
-            texts = encode([x or "" for x in batch.column("text").to_pylist()])
+        encode, _ = library_coder(path)
+        for batch in text_slices(batches, 1 << 23):
+            doc_ids = batch.column("doc_id").to_pylist()
+            ids, starts = encode(batch.column("text"))
             end = END_ID.to_bytes(4, "little")
+            raw = [ids[a:b].tobytes() + end for a, b in zip(starts.tolist(), starts[1:].tolist(), strict=False)]
+            payloads = [pack(i, x) for i, x in zip(doc_ids, raw, strict=True)]
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array([0 if i is None else bisect.bisect_left(cuts, i) for i in ids], pa.int32()),
-                    pa.array(ids, pa.int64()),
-                    pa.array([len(x) // 4 + 1 for x in texts], pa.int64()),
-                    pa.array([pack(i, x + end) for i, x in zip(ids, texts, strict=True)], pa.binary()),
+                    pa.array([plan.of(i, zlib.crc32(x)) for i, x in zip(doc_ids, payloads, strict=True)], pa.int32()),
+                    pa.array(doc_ids, pa.int64()),
+                    pa.array(np.diff(starts) + 1, pa.int64()),
+                    pa.array(payloads, pa.binary()),
                 ],
                 ["shard", "doc_id", "n_tokens", "payload"],
             )
+        pa.default_memory_pool().release_unused()
 
     def store(batches):
         target, base = fs.FileSystem.from_uri(job)
@@ -196,7 +232,7 @@ def write_records(docs: DataFrame, path: str, folder: str, shards: int | None =
             )
 
     rows = docs.select("doc_id", "text").mapInArrow(encoded, "shard int, doc_id long, n_tokens long, payload binary")
-    rows = rows.repartition(shards, "shard").sortWithinPartitions("shard", "doc_id", "payload")
+    rows = rows.repartition(plan.count, "shard").sortWithinPartitions("shard", "doc_id", "payload")
     manifest = durable(rows.mapInArrow(store, RECORDS))
     return manifest.withColumn("path", F.concat(F.lit(job), "path"))
 
@@ -242,5 +278,5 @@ def read_records(manifest: DataFrame, keep_ids: bool = False) -> DataFrame:
 
 def token_records(docs: DataFrame, path: str, folder: str | None = None, shards: int | None = None) -> DataFrame:
     """Write docs as token records and read them back: doc_id, start, n_tokens, ids_crc32."""
-    folder = folder or shared_folder(docs.sparkSession)
+    folder = folder or passing(docs.sparkSession, f"{shared_folder(docs.sparkSession)}/token-records-{uuid.uuid4().hex}")
     return read_records(write_records(docs, path, folder, shards))
