@@ -5,6 +5,7 @@ import zlib
 
 import numpy as np
 from tilelake import _tokenizer_assets
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -66,6 +67,41 @@ def test_exact_dedup(odd, empty):
     assert exact_dedup.exact_duplicates(empty).count() == 0
 
 
+CLASHES = ["_own", "_id", "_sha", "_lost", "_left", "_chosen", "_quality", "_maybe", "_spot", "_at", "_bucket", "_bits", "node", "name", "n"]
+
+
+def test_clashing_columns(spark, odd):
+    """Extra columns stay as they are, whatever they are called."""
+    docs = odd.withColumns({c: F.lit(f"mine {c}") for c in CLASHES})
+    poor = quality_rules.learn_rules({c: np.arange(60) for c in [*quality_rules.COUNTS, *quality_rules.EXTRA]}, np.arange(60) < 20)
+    for kept in (
+        exact_dedup.drop_exact_duplicates(docs),
+        near_dedup.drop_near_duplicates(docs),
+        mixing.select_mixed(docs, mixing.weight_table(spark), share=0.7),
+        quality_rules.drop_poor(docs, poor),
+    ):
+        got = kept.collect()
+        assert kept.columns == docs.columns and got and all(r[c] == f"mine {c}" for r in got for c in CLASHES)
+    for f in (
+        lambda d: token_counts.count_tokens(d, RANKS, _tokenizer_assets.PATTERN),
+        license_scan.scan_licenses,
+        lambda d: byte_bpe.bpe_round_trip(d, RANKS, _tokenizer_assets.PATTERN),
+        lambda d: token_records.token_records(d, FILE),
+        exact_dedup.exact_duplicates,
+        near_dedup.near_duplicates,
+    ):
+        assert f(docs).count() == len(ODD)
+
+
+def test_hot_keys_are_joined_apart(spark):
+    rows_ = common.durable(spark.range(3000).selectExpr("if(id % 3 = 0, 7, id) AS k", "id AS v"))
+    other = spark.range(4000).selectExpr("id AS k", "id * 2 AS w")
+    for how in ("inner", "left"):
+        got = common.join_apart(rows_, other.where("k < 2000"), ["k"], how, parts=10)
+        want = rows_.join(other.where("k < 2000"), ["k"], how)
+        assert sorted(map(tuple, got.select("k", "v", "w").collect()), key=str) == sorted(map(tuple, want.select("k", "v", "w").collect()), key=str)
+
+
 def test_exact_dedup_drops(spark, odd):
     extra = odd.withColumn("name", F.lit(1)).withColumn("keep_id", F.lit("mine"))
     got = exact_dedup.drop_exact_duplicates(extra)
@@ -177,6 +213,51 @@ def test_token_records(spark, odd, empty):
     assert token_records.token_records(empty, FILE).count() == 0
 
 
+def test_long_pretokens():
+    """A word of any length is encoded as the library does, by a tree of its own."""
+    import tiktoken
+
+    ranks = byte_bpe.coder(RANKS, _tokenizer_assets.PATTERN)[0]
+    own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks.ranks, special_tokens={})
+    rng = random.Random(4)
+    for n in (255, 256, 257, 1000, 4097):
+        for alphabet in ("a", "ab", "rinoglé", "etaoinshrdlu"):
+            word = "".join(rng.choice(alphabet) for _ in range(n))
+            assert np.frombuffer(ranks.encode_words([word.encode()])[0], "<u4").tolist() == own.encode_ordinary(word)
+    assert len(ranks.encode_words([b"x" * 300_000])[0]) == 4 * len(own.encode_ordinary("x" * 300_000))
+
+
+def test_piece_coder_cuts(spark):
+    """White space of every kind, at every place, gives the library's ids."""
+    import tiktoken
+    from tokenizers import Tokenizer
+
+    ranks, pieces = byte_bpe.coder(RANKS, _tokenizer_assets.PATTERN)
+    own = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks.ranks, special_tokens={})
+    library, (encode, _) = Tokenizer.from_file(FILE), token_records.library_coder(FILE)
+    rng = random.Random(12)
+    bits = ["word", "Été", "x.", "'s", "12", " ", " ", " ", "\n", "\n\n", "\t", "\u00a0", "漢字", "<|endoftext|>", "", "?!", "a"]
+    texts = ["".join(rng.choice(bits) for _ in range(rng.randint(0, 12))) for _ in range(3000)]
+    for text, ids in zip(texts, pieces.encode(texts), strict=True):
+        assert np.frombuffer(ids, "<u4").tolist() == own.encode_ordinary(text)
+    ids, starts = encode(pa.array(texts, pa.string()))
+    for k, text in enumerate(texts):
+        assert ids[starts[k] : starts[k + 1]].tolist() == library.encode(text, add_special_tokens=False).ids
+
+
+def test_hot_doc_ids_have_shards_of_their_own(spark):
+    docs = rows(spark, [(5, f"text {k}") for k in range(300)] + [(None, f"none {k}") for k in range(300)] + [(k, "x") for k in range(300)])
+    plan = token_records.shards_of(docs, 12)
+    shards = {(i, plan.of(i, c)) for i in (None, 4, 5, 6, 299) for c in range(50)}
+    assert len({s for i, s in shards if i is None}) == 4 and len({s for i, s in shards if i == 5}) >= 3
+    order = [[s for i, s in shards if i == d] for d in (None, 4, 5, 6, 299)]
+    assert all(max(a) <= min(b) for a, b in zip(order, order[1:])) and max(map(max, order)) < plan.count
+    got = token_records.token_records(docs, FILE, shards=12).orderBy("start").collect()
+    assert len(got) == 900 and [r.doc_id is not None for r in got] == [False] * 300 + [True] * 600
+    ids = [r.doc_id for r in got if r.doc_id is not None]
+    assert ids == sorted(ids)
+
+
 def test_damaged_records():
     record = bytearray(token_records.frame(token_records.pack(7, np.arange(50, dtype="<u4").tobytes())))
     doc_id, ids = token_records.unpack(token_records.unframe(record, 0)[0])
@@ -283,6 +364,9 @@ def test_quality_counts():
         for b in range(len(tokens) - 4):
             if a != b and tokens[a : a + 5] == tokens[b : b + 5]:
                 hit |= {*range(a, a + 5), *range(b, b + 5)}
+    many = ["a b c d e a b c d e", "a b c d e", None, "", text, "x " * 9, "\n\n \n", "Été 12 ÀB\tAB\n12"] * 2
+    together = [list(map(int, r)) for r in zip(*quality_rules.measures(pa.array(many, pa.string())), strict=True)]
+    assert together == [quality_rules.measure(t) for t in many]
     assert words and got["n_words"] == len(tokens) and got["word_chars"] == sum(map(len, tokens))
     assert (got["n_symbols"], got["n_dup_lines"], got["n_repeat_words"]) == (3, 1, len(hit))
 
@@ -378,21 +462,30 @@ def test_mixing_selection(spark, odd, empty):
 
 def test_lm_gradients():
     rng = np.random.default_rng(6)
-    w = {n: a.astype(np.float64) for n, a in lm_score.initial_weights(10).items()}
-    x = rng.normal(size=(2, lm_score.WINDOW, lm_score.WIDTH))
-    experts = -rng.random((2, lm_score.WINDOW, 2 * lm_score.CLASSES)) * 5
-    real = (rng.random((2, lm_score.WINDOW)) < 0.8).astype(float)
-    _, grad, dx = lm_score.gradients(w, x, experts, real)
+    w = {n: rng.normal(size=s) * 0.3 for n, s in lm_score.SHAPES.items()}
+    x = rng.normal(size=(2, lm_score.WINDOW, lm_score.CLASSES))
+    real = rng.random((2, lm_score.WINDOW)) < 0.8
+    first = rng.integers(0, lm_score.FIRSTS, real.shape)
+    spot = np.sort(rng.choice(np.flatnonzero(real.ravel()), 60))
+    later, chances = rng.integers(0, lm_score.LATERS, 60), rng.random((2, 60)) * 0.1
+    rest = (real, first, spot, later, *chances)
+    _, grad, dx = lm_score.gradients(w, x, *rest)
+
+    def slope(a, at):
+        kept, values = a[at], []
+        for step in (1e-5, -1e-5):
+            a[at] = kept + step
+            values.append(lm_score.gradients(w, x, *rest)[0])
+        a[at] = kept
+        return (values[0] - values[1]) / 2e-5
+
     for name in ("Wq", "Wk", "Wv", "Wr", "Wo", "b", "near"):
-        at = tuple(rng.integers(0, n) for n in w[name].shape)
-        for _ in range(2):
-            kept = w[name][at]
-            values = []
-            for step in (1e-5, -1e-5):
-                w[name][at] = kept + step
-                values.append(lm_score.gradients(w, x, experts, real)[0])
-            w[name][at] = kept
-            assert grad[name][at] == pytest.approx((values[0] - values[1]) / 2e-5, abs=1e-6)
+        for _ in range(3):
+            at = tuple(rng.integers(0, n) for n in w[name].shape)
+            assert grad[name][at] == pytest.approx(slope(w[name], at), abs=1e-6)
+    for _ in range(4):
+        at = tuple(rng.integers(0, n) for n in x.shape)
+        assert dx[at] == pytest.approx(slope(x, at), abs=1e-6)
 
 
 def test_lm_scores(spark, empty):
@@ -413,38 +506,67 @@ def test_lm_scores(spark, empty):
         base = sum(np.log10((training.get(t, 0) + 0.1) / (n + 0.1 * (v + 1))) for t in tokens)
         assert (r.n_tokens, r.n_known, r.train_tokens) == (len(tokens), sum(t in training for t in tokens), n)
         assert r.base_score == pytest.approx(base) and r.score < 0 and r.held_out == (zlib.crc32(str(i).encode()) % 10 == 0)
+    held = got[got.held_out & (got.n_tokens > 20)]
+    assert held.score.sum() > held.base_score.sum()
     assert lm_score.score_documents(empty, RANKS).count() == 0
 
 
-def test_lm_rare_words(spark, monkeypatch):
-    """Words that meet their counts in the join get the sum over the counts of all classes, as frequent words do."""
+@pytest.mark.parametrize("share", [16, 1 << 20])
+def test_lm_is_the_model(spark, monkeypatch, share):
+    """Every step of the model is a distribution, and scores are those of a plain reading of it, with or without the join."""
     fitted, fit = [], lm_score.fit
-    monkeypatch.setattr(lm_score, "FREQUENT", 40)
+    monkeypatch.setattr(lm_score, "WORD_SHARE", share)
     monkeypatch.setattr(lm_score, "fit", lambda docs, ranks, out: fitted.append((fit(docs, ranks, out), out[0])) or fitted[0][0])
     docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
     got = {r.doc_id: r for r in lm_score.score_documents(docs, RANKS).collect()}
     model, counts = fitted[0]
-    by_class = {bytes(r.word): np.array(r[2:], float) for r in counts.select("word", "c", *[f"k{k}" for k in range(lm_score.CLASSES)]).collect()}
-    assert len(model.frequent) == 40 < len(by_class)
-    several = 0
-    for r in docs.orderBy("doc_id").limit(12).collect():
-        tokens = [*lm_score.words_of(r.text.encode()), lm_score.END][:400]
-        if len(tokens) == 400:
+    k, w = model.known, model.weights
+    count = {bytes(r.word): r.c for r in counts.collect()}
+    assert (share == 16) == (len(model.frequent) < len(count) // 10)
+
+    starts = np.append(np.insert(lm_score.library(RANKS)[1], 0, False), True)
+    # A cluster without members has nothing, all others have all of their chance.
+    for sums in (np.bincount(k.first[starts], np.exp(k.log_first[starts])), np.bincount(k.later[~starts], k.p_later[~starts])):
+        assert sums[sums > 0] == pytest.approx(1, abs=1e-4) and (sums > 0).any()
+    for before in (17, 300, 4000):
+        assert k.step(np.full(len(k.first), before), np.arange(len(k.first))).sum() == pytest.approx(1)
+    numbers, sizes = lm_score.spelled(RANKS, list(count))
+    begins = numbers[np.cumsum(sizes) - sizes]
+    assert np.bincount(k.first[begins], list(count.values()), lm_score.FIRSTS) == pytest.approx(k.first_mass)
+
+    softmax = lambda a: np.exp(a - a.max()) / np.exp(a - a.max()).sum()
+    numbers_of = dict(zip(count, np.split(numbers, np.cumsum(sizes)[:-1]), strict=True))
+    done = 0
+    for r in docs.orderBy("doc_id").collect():
+        tokens = [*lm_score.words_of((r.text or "").encode()), lm_score.END]
+        if len(tokens) > 150:
             continue
-        spelled, numbers, sizes = model.spell(list(dict.fromkeys(tokens)))
-        vectors = dict(zip(dict.fromkeys(tokens), lm_score.mean_vectors(model.weights["E"], numbers, sizes), strict=True))
-        spelled = dict(zip(dict.fromkeys(tokens), spelled.astype(float), strict=True))
+        own = {t: numbers_of[t] if t in numbers_of else lm_score.spelled(RANKS, [t])[0] for t in tokens}
         want = 0.0
         for at, word in enumerate(tokens):
             begin = 0 if at < lm_score.WINDOW else (at - lm_score.STRIDE) // lm_score.STRIDE * lm_score.STRIDE
-            x = np.array([[vectors[tokens[i - 1]] if i else model.weights["start"] for i in range(begin, at + 1)]])
-            x = np.concatenate((x, np.zeros((1, lm_score.WINDOW - x.shape[1], lm_score.WIDTH), np.float32)), axis=1)
-            gate = np.exp(lm_score.attend(model.weights, x)[-1][0, at - begin].astype(float))
-            known = by_class.get(word, np.zeros(lm_score.CLASSES))
-            several += word not in model.frequent and (known > 0).sum() > 1
-            want += np.log10(gate @ np.append(np.exp(spelled[word]), known / np.maximum(1, model.class_totals)))
+            x = np.array([k.vectors[own[tokens[i - 1]]].mean(0) if i else w["start"] for i in range(begin, at + 1)], float)
+            q, keys, values = x[-1] @ w["Wq"], x @ w["Wk"], x @ w["Wv"]
+            h = softmax(keys @ q + w["near"][: len(x)][::-1]) @ values + x[-1] @ w["Wr"]
+            out = h @ w["Wo"] + w["b"]
+            ids = own[word]
+            cluster = k.first[ids[0]]
+            chance = np.exp(k.log_first[ids[0]])
+            gate = 1 / (1 + np.exp(-out[-1]))
+            later = softmax(out[lm_score.FIRSTS : -1])
+            for a, b in zip(ids, ids[1:]):
+                step = gate * k.step(np.array([a]), np.array([b]))[0] + (1 - gate) * later[k.later[b]] * k.p_later[b]
+                chance *= (1 - k.p_end[a]) * step
+            chance *= 1 if word == lm_score.END else k.p_end[ids[-1]]
+            lam = k.known_share[cluster]
+            mixed = (1 - lam) * chance + lam * count.get(word, 0) / max(1, k.first_mass[cluster])
+            want += np.log10(softmax(out[: lm_score.FIRSTS])[cluster] * mixed)
         assert got[r.doc_id].score == pytest.approx(want, rel=1e-4)
-    assert several > 100
+        training = zlib.crc32(str(r.doc_id).encode()) % 10 > 0
+        novel = sum(count.get(t, 0) - training * tokens.count(t) <= 0 for t in tokens)
+        assert got[r.doc_id].novel_share == pytest.approx(novel / len(tokens))
+        done += 1
+    assert done > 10
 
 
 def test_pipeline(spark, tmp_path):
