@@ -12,7 +12,7 @@ from tilelake import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from tilelake.llm import byte_bpe, exact_dedup, mixing, near_dedup, quality_rules
-from tilelake.llm.common import shared_folder, table
+from tilelake.llm.common import passing, shared_folder, table
 
 RANKS = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
 #: Near-duplicate links of the pipeline: percent of shared five-word shingles.
@@ -44,7 +44,7 @@ def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """doc_id, n_tokens, digests of ids and of their decoding, and the ids."""
-    return byte_bpe.bpe_round_trip(docs, RANKS, _tokenizer_assets.PATTERN, keep_ids=True)
+    return byte_bpe.bpe_round_trip(docs, RANKS, _tokenizer_assets.PATTERN, keep_ids=True, forget=True)
 
 
 STAGES = [("quality", quality), ("exact", exact), ("near", near), ("mix", mix), ("tokens", tokens)]
@@ -53,7 +53,7 @@ STAGES = [("quality", quality), ("exact", exact), ("near", near), ("mix", mix),
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over documents, each result written to the shared folder and read again."""
     docs = table(spark, sf_dir, "documents")
-    base = f"{shared_folder(spark)}/corpus-pipeline-{uuid.uuid4().hex}"
+    base = passing(spark, f"{shared_folder(spark)}/corpus-pipeline-{uuid.uuid4().hex}")
     for name, stage in STAGES[:-1]:
         stage(spark, docs, sf_dir).write.parquet(f"{base}/{name}")
         docs = spark.read.parquet(f"{base}/{name}")
