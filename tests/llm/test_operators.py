@@ -544,7 +544,7 @@ def test_lm_is_the_model(spark, monkeypatch, share):
         own = {t: numbers_of[t] if t in numbers_of else lm_score.spelled(RANKS, [t])[0] for t in tokens}
         want = 0.0
         for at, word in enumerate(tokens):
-            begin = 0 if at < lm_score.WINDOW else (at - lm_score.STRIDE) // lm_score.STRIDE * lm_score.STRIDE
+            begin = max(0, -(-(at + 1 - lm_score.WINDOW) // lm_score.STRIDE)) * lm_score.STRIDE
             x = np.array([k.vectors[own[tokens[i - 1]]].mean(0) if i else w["start"] for i in range(begin, at + 1)], float)
             q, keys, values = x[-1] @ w["Wq"], x @ w["Wk"], x @ w["Wv"]
             h = softmax(keys @ q + w["near"][: len(x)][::-1]) @ values + x[-1] @ w["Wr"]
