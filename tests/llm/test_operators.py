@@ -97,7 +97,7 @@ def test_hot_keys_are_joined_apart(spark):
     rows_ = common.durable(spark.range(3000).selectExpr("if(id % 3 = 0, 7, id) AS k", "id AS v"))
     other = spark.range(4000).selectExpr("id AS k", "id * 2 AS w")
     for how in ("inner", "left"):
-        got = common.join_apart(rows_, other.where("k < 2000"), ["k"], how, parts=10)
+        got = common.join_apart(rows_, other.where("k < 2000"), ["k"], how, parts=10, bearable=20)
         want = rows_.join(other.where("k < 2000"), ["k"], how)
         assert sorted(map(tuple, got.select("k", "v", "w").collect()), key=str) == sorted(map(tuple, want.select("k", "v", "w").collect()), key=str)
 

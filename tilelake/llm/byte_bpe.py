@@ -18,7 +18,7 @@ import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 
-from tilelake.llm.common import text_slices
+from tilelake.llm.common import give_back, text_slices
 
 NONE = (1 << 31) - 1
 POS_BITS = 24
@@ -326,12 +326,13 @@ def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = Fa
 
     One row per input row, in the partitions of docs and without a shuffle. A null text counts as the empty one,
     which has no tokens. path is the rank file, which must be at the same place on every executor.
-    forget: a worker drops what it knows of words after each task, to leave memory to other operators' tasks.
+    forget: a worker knows fewer words and drops them after each task, to leave memory to other operators' tasks.
     """
 
     def run(batches):
         ranks, pieces = coder(path, pattern)
-        for batch in text_slices(batches):
+        pieces.limit = 100_000 if forget else 500_000
+        for batch in text_slices(batches, 1 << 20 if forget else 1 << 22):
             ids, starts = pieces.encode_column(batch.column("text"))
             plain = ranks.decode_all(ids, starts)
             bounds = starts.tolist()
@@ -351,7 +352,7 @@ def bpe_round_trip(docs: DataFrame, path: str, pattern: str, keep_ids: bool = Fa
             yield pa.RecordBatch.from_arrays(columns, names)
         if forget:
             pieces.clear()
-        pa.default_memory_pool().release_unused()
+        give_back()
 
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
     schema += ", ids array<int>" * keep_ids + ", decoded string" * keep_text

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import string
 import tempfile
 
@@ -22,7 +24,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def text_slices(batches, size: int = 1 << 22):
+def give_back() -> None:
+    """Return the memory that a finished task's worker no longer uses, which other operators' tasks may need."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only that C library has the call
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
+def text_slices(batches, size: int = 1 << 21):
     """The batches cut into runs of rows with about `size` bytes of text, or one row where its text is longer.
 
     Spark hands over as many as 10,000 rows at once; lists made of all of their texts would outgrow a worker.
@@ -126,18 +135,21 @@ def free_name(df: DataFrame, name: str) -> str:
     return name
 
 
-def join_apart(rows: DataFrame, other: DataFrame, keys: list[str], how: str = "inner", parts: int = 1000) -> DataFrame:
+def join_apart(
+    rows: DataFrame, other: DataFrame, keys: list[str], how: str = "inner", parts: int = 1000, bearable: int = 2000
+) -> DataFrame:
     """rows (a durable table) joined with other, which has at most one row for each key.
 
     Keys that hold more than one in `parts` of all rows are fewer than `parts`, so their rows of `other` are broadcast
-    and their rows of `rows` stay where they are; only the rest is dealt by key. A hot key thus burdens no task.
+    and their rows of `rows` stay where they are; only the rest is dealt by key. A hot key thus burdens no task. Keys of
+    no more than `bearable` rows are never hot.
     """
-    counts = rows.dropna(subset=keys).groupBy(*keys).agg(F.count(F.lit(1)).alias("_n"))
     total = rows.count()
-    heavy = counts.where(F.col("_n") * parts > total).select(*keys).collect() if total else []
+    counts = rows.dropna(subset=keys).groupBy(*keys).agg(F.count(F.lit(1)).alias("_n"))
+    heavy = counts.where(F.col("_n") > max(bearable, total // parts)).select(*keys).toArrow() if total > bearable else None
     if not heavy:
         return rows.join(other, keys, how)
-    marks = F.broadcast(rows.sparkSession.createDataFrame(heavy, rows.select(*keys).schema))
+    marks = F.broadcast(rows.sparkSession.createDataFrame(heavy))
     near = other.join(marks, keys, "left_semi")
     hot = rows.join(marks, keys, "left_semi").join(F.broadcast(near), keys, how)
     return hot.unionByName(rows.join(marks, keys, "left_anti").join(other, keys, how))

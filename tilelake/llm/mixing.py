@@ -13,6 +13,7 @@ in one task, hash ranges of the order are summed first; only the one range where
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -111,7 +112,7 @@ def mixed(
     if total is None:
         total = share * (leaves.agg(F.sum("tokens")).first()[0] or 0)
     plan = budgets(leaves, weights, total, epochs)
-    plan = plan.select(
+    plan = durable(plan).select(
         *leaf,
         F.when(F.col("tokens") > 0, F.floor(F.col("budget") / F.col("tokens"))).otherwise(0).cast("int").alias("_full"),
         F.col("budget"),
@@ -170,4 +171,6 @@ WEIGHTS = [
 
 
 def weight_table(spark, weights=WEIGHTS) -> DataFrame:
-    return spark.createDataFrame(weights, "level string, name string, weight double")
+    columns = zip(*weights, strict=True) if weights else ([], [], [])
+    kinds = (pa.string(), pa.string(), pa.float64())
+    return spark.createDataFrame(pa.table([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["level", "name", "weight"]))

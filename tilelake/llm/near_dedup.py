@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tilelake.llm.common import durable, free_name, join_apart, maybe_among, sorted_distinct, text_slices, without, word_hashes, words_of_column
+from tilelake.llm.common import durable, free_name, give_back, join_apart, maybe_among, sorted_distinct, text_slices, without, word_hashes, words_of_column
 
 _MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
@@ -120,7 +120,7 @@ def signatures(docs: DataFrame, size: int, bins: int, bands: int) -> DataFrame:
                 ],
                 ["doc_id", "n_shingles", "words_key", "bands", "low"],
             )
-        pa.default_memory_pool().release_unused()
+        give_back()
 
     return docs.select("doc_id", "text").mapInArrow(
         run, "doc_id long, n_shingles long, words_key binary, bands array<long>, low binary"

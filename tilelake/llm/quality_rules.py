@@ -15,7 +15,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tilelake.llm.common import free_name, sorted_distinct, split_column, text_slices, word_hashes, words_of_column
+from tilelake.llm.common import free_name, give_back, sorted_distinct, split_column, text_slices, word_hashes, words_of_column
 
 SYMBOLS = "#*$%&|<>"
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
@@ -124,7 +124,7 @@ def with_counts(docs: DataFrame, keys: tuple[str, ...] = ("doc_id",)) -> DataFra
         for batch in text_slices(batches):
             counts = [pa.array(c, pa.int64()) for c in measures(batch.column("text"))]
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in keys), *counts], [*keys, *names])
-        pa.default_memory_pool().release_unused()
+        give_back()
 
     source = docs.select(*keys, "text")
     schema = ", ".join(f"`{k}` {source.schema[k].dataType.simpleString()}" for k in keys)

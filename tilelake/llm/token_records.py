@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tilelake.llm.byte_bpe import PieceCoder
-from tilelake.llm.common import durable, passing, shared_folder, text_slices
+from tilelake.llm.common import durable, give_back, passing, shared_folder, text_slices
 
 #: Fixed: the constant added to a rotated checksum, so that checksums stored beside data do not look like data's own.
 MASK_DELTA = 0xA282EAD8
@@ -195,7 +195,7 @@ def write_records(docs: DataFrame, path: str, folder: str, shards: int | None =
                 ],
                 ["shard", "doc_id", "n_tokens", "payload"],
             )
-        pa.default_memory_pool().release_unused()
+        give_back()
 
     def store(batches):
         target, base = fs.FileSystem.from_uri(job)
