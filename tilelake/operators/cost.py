@@ -47,6 +47,11 @@ class Retrieval:
 EXAMPLE = Retrieval(Linear(1, 10), Linear(2, 1), Linear(3, 2), Linear(1, 5))
 DETECTOR = Linear(2, 10, 50, 500)
 SMALL_DETECTOR = Linear(1, 5, 20, 300)
+#: What runs of queries are charged, whole numbers per block and per call: K = 118 and B = 102000 at 30 pictures, and
+#: detectors between the cost of a small tile and that of a frame. Stand-ins: ratios between methods mean something, units do not.
+RUN = Retrieval(Linear(50, 60_000), Linear(2, 500), Linear(30, 10_000), Linear(10, 25_000))
+RUN_DETECTOR = Linear(100, 20_000, 30_000, 380_000)
+RUN_SMALL_DETECTOR = Linear(40, 8_000, 12_000, 152_000)
 
 
 def fit_linear(df: DataFrame, x: str, y: str, by: list[str] | None = None) -> DataFrame:

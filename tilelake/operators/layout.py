@@ -28,9 +28,9 @@ def islands(rois: DataFrame) -> DataFrame:
                 F.struct(F.lit("y").alias("axis"), F.col("y").alias("lo"), (F.col("y") + F.col("h")).alias("hi")),
             )
         ).alias("s"),
-    ).select(*GOP, "s.*").distinct()
-    # Partitioned by GOP alone, so that every later step on GOPs keeps the partitioning.
-    spans = spans.repartition(*GOP)
+    ).select(*GOP, "s.*")
+    # Partitioned by GOP alone, so that every later step on GOPs keeps the partitioning, and equal spans meet there too.
+    spans = spans.repartition(*GOP).distinct()
     w = Window.partitionBy(*GOP, "axis").orderBy("lo", "hi")
     reach = F.max("hi").over(w.rowsBetween(Window.unboundedPreceding, -1))
     starts = spans.withColumn("new", F.when(reach.isNull() | (F.col("lo") >= reach), 1).otherwise(0))
@@ -110,11 +110,26 @@ def fixed_costs(cells: DataFrame, k: int = K, b: int = B) -> DataFrame:
 def class_cost(cells: DataFrame, k: int = K, b: int = B) -> DataFrame:
     """Cost of each class in the fine layout: K * total area + B * number of its tiles."""
     area = (F.col("xhi") - F.col("xlo")) * (F.col("yhi") - F.col("ylo"))
-    bit = F.explode(F.sequence(F.lit(0), F.lit(62)))
-    each = cells.select(*GOP, area.alias("area"), "labels", bit.alias("label")).where("getbit(labels, label) = 1")
+    bit = F.explode(F.filter(F.sequence(F.lit(0), F.lit(62)), lambda i: F.call_function("getbit", F.col("labels"), i) == 1))
+    each = cells.select(*GOP, area.alias("area"), bit.alias("label"))
     return each.groupBy(*GOP, "label").agg(F.count(F.lit(1)).alias("m"), F.sum("area").alias("area"), F.sum(tile_cost(F.col("area"), k, b)).alias("cost"))
 
 
+def pseudo_cells(cells: DataFrame, plabels: DataFrame) -> DataFrame:
+    """cells with pseudo-labels in place of true ones: `label` numbers the GOP's pseudo-labels (video, gop, ri, rj, plabel)
+    in order, `labels` is its bit. Bits hold 63 labels; more of them raise an error there, while `search` takes the numbers
+    and has no such bound."""
+    number = (F.dense_rank().over(Window.partitionBy(*GOP).orderBy("plabel")) - 1).alias("label")
+    own = cells.drop("labels").join(plabels, [*GOP, "ri", "rj"]).select(*[c for c in cells.columns if c != "labels"], number)
+    bit = F.when(F.col("label") < 63, F.expr("shiftleft(1L, label)")).otherwise(F.raise_error(F.lit("more than 63 labels: use search")).cast("long"))
+    return own.withColumn("labels", bit)
+
+
+def mask_weight(weights: str) -> str:
+    """SQL: the sum of an array's entries over the set bits of `labels`."""
+    return f"aggregate(sequence(0, size({weights}) - 1), 0L, (s, i) -> s + if(getbit(labels, i) = 1, {weights}[i], 0L))"
+
+
 def _groups(roi_bands: DataFrame, axis: str, names: tuple[str, str, str, str, str]) -> DataFrame:
     """For each mask over one axis the group and extent of each ROI band."""
     r, mask, group, lo, hi = names
@@ -128,8 +143,12 @@ def _groups(roi_bands: DataFrame, axis: str, names: tuple[str, str, str, str, st
     return masked.select(*GOP, F.col("r").alias(r), mask, group, F.min("lo").over(w).alias(lo), F.max("hi").over(w).alias(hi))
 
 
-def candidates(cells: DataFrame, roi_bands: DataFrame, k: int = K, b: int = B) -> DataFrame:
-    """Cost times n of every spanning layout: video, gop, row_mask, col_mask, cost, tiles."""
+def candidates(cells: DataFrame, roi_bands: DataFrame, k: int = K, b: int = B, weights: DataFrame | None = None) -> DataFrame:
+    """Cost times n of every spanning layout: video, gop, row_mask, col_mask, cost, tiles.
+
+    The layouts of a GOP are 2 to the number of its gaps: this is the baseline of the searchers that follow, for grids of
+    a few bands. weights (video, gop, label, weight as an integer) replace the number of labels by their weights' sum.
+    """
     rows = _groups(roi_bands, "y", ("ri", "row_mask", "gr", "glo_y", "ghi_y"))
     cols = _groups(roi_bands, "x", ("rj", "col_mask", "gc", "glo_x", "ghi_x"))
     merged = (
@@ -138,10 +157,15 @@ def candidates(cells: DataFrame, roi_bands: DataFrame, k: int = K, b: int = B) -
         .join(cols, [*GOP, "rj"])
         .groupBy(*GOP, "row_mask", "col_mask", "gr", "gc")
         .agg(
-            F.bit_count(F.bit_or("labels")).cast("long").alias("count"),
+            F.bit_or("labels").alias("labels"),
             ((F.max("ghi_y") - F.min("glo_y")) * (F.max("ghi_x") - F.min("glo_x"))).alias("area"),
         )
     )
+    if weights is None:
+        merged = merged.withColumn("count", F.bit_count("labels").cast("long"))
+    else:
+        listed = F.transform(F.array_sort(F.collect_list(F.struct("label", "weight"))), lambda x: x["weight"].cast("long")).alias("ws")
+        merged = merged.join(weights.groupBy(*GOP).agg(listed), GOP).withColumn("count", F.expr(mask_weight("ws")))
     return merged.groupBy(*GOP, "row_mask", "col_mask").agg(
         F.sum(F.col("count") * tile_cost(F.col("area"), k, b)).alias("cost"), F.count(F.lit(1)).alias("tiles")
     )
@@ -153,24 +177,32 @@ def best_exhaustive(cells: DataFrame, roi_bands: DataFrame, k: int = K, b: int =
     return candidates(cells, roi_bands, k, b).groupBy(*GOP).agg(best).select(*GOP, "b.*")
 
 
-def packed(cells: DataFrame, roi_bands: DataFrame) -> DataFrame:
-    """One row per GOP with its ROI bands and cells as arrays, for searchers that take one GOP at a time."""
+def packed(cells: DataFrame, roi_bands: DataFrame, weights: DataFrame | None = None) -> DataFrame:
+    """One row per GOP with its ROI bands and cells as arrays, for searchers that take one GOP at a time.
+
+    Cells with a column `label` (a number) are taken by it, others by their bits. weights (video, gop, label, weight) come
+    along where they are given.
+    """
     both = roi_bands.groupBy(*GOP).agg(
         F.array_sort(F.collect_list(F.when(F.col("axis") == "y", F.struct("r", "lo", "hi")))).alias("rows"),
         F.array_sort(F.collect_list(F.when(F.col("axis") == "x", F.struct("r", "lo", "hi")))).alias("cols"),
     )
-    held = cells.groupBy(*GOP).agg(F.collect_list(F.struct("ri", "rj", "labels")).alias("cells"))
-    return both.join(held, GOP)
+    own = F.struct("ri", "rj", *(["label"] if "label" in cells.columns else ["labels"]))
+    out = both.join(cells.groupBy(*GOP).agg(F.array_sort(F.collect_list(own)).alias("cells")), GOP)
+    if weights is None:
+        return out
+    return out.join(weights.groupBy(*GOP).agg(F.collect_list(F.struct("label", "weight")).alias("weights")), GOP)
 
 
 def _extent(bands_, first, last):
     return bands_[last][1] - bands_[first][0]
 
 
-def search_dp(rows, cols, cells, cost_of):
+def search_dp(rows, cols, cells, cost_of, weigh=int.bit_count):
     """Cheapest (cost, row_mask, col_mask): masks of the shorter axis, interval dynamic programme on the longer.
 
-    cost_of(number of labels, area) is the cost of a tile. Ties: finer on the longer axis, then the smaller mask.
+    cost_of(weight of the labels, area) is the cost of a tile, weigh(labels) by default their number. Ties: the smaller row mask, then the smaller column mask,
+    as in enumeration; masks of a prefix are part of what the programme minimises, so no tie is lost.
     """
     turned = len(rows) > len(cols)
     if turned:
@@ -188,38 +220,36 @@ def search_dp(rows, cols, cells, cost_of):
                     line = [a | b for a, b in zip(line, table[q], strict=True)]
                 groups.append((_extent(rows, first, r), line))
                 first = r + 1
-        cost, cut = [0] + [None] * len(cols), [0] * (len(cols) + 1)
+        plan: list = [(0, 0)] + [None] * len(cols)  # cost and mask of the first columns
         for i in range(1, len(cols) + 1):
             labels = [0] * len(groups)
             for j in range(i - 1, -1, -1):
-                wide, own = _extent(cols, j, i - 1), cost[j]
+                wide, own = _extent(cols, j, i - 1), plan[j][0]
                 for g, (high, line) in enumerate(groups):
                     labels[g] |= line[j]
                     if labels[g]:
-                        own += cost_of(labels[g].bit_count(), high * wide)
-                if cost[i] is None or own < cost[i]:
-                    cost[i], cut[i] = own, j
-        if best is None or cost[-1] < best[0]:
-            other, i = 0, len(cols)
-            while cut[i]:
-                i = cut[i]
-                other |= 1 << (i - 1)
-            best = (cost[-1], mask, other)
-    return (best[0], best[2], best[1]) if turned else best
-
-
-def layout_cost(rows, cols, cells, row_groups, col_groups, cost_of):
+                        own += cost_of(weigh(labels[g]), high * wide)
+                new = (own, plan[j][1] | (1 << (j - 1) if j else 0))
+                if plan[i] is None or new < plan[i]:
+                    plan[i] = new
+        new = (*plan[-1], mask) if turned else (plan[-1][0], mask, plan[-1][1])
+        if best is None or new < best:
+            best = new
+    return best
+
+
+def layout_cost(rows, cols, cells, row_groups, col_groups, cost_of, weigh=int.bit_count):
     total, union = 0, {}
     row_of = {r: g for g, span in enumerate(row_groups) for r in range(span[0], span[1] + 1)}
     col_of = {c: g for g, span in enumerate(col_groups) for c in range(span[0], span[1] + 1)}
     for r, c, labels in cells:
         union[row_of[r], col_of[c]] = union.get((row_of[r], col_of[c]), 0) | labels
     for (g, q), labels in union.items():
-        total += cost_of(labels.bit_count(), _extent(rows, *row_groups[g]) * _extent(cols, *col_groups[q]))
+        total += cost_of(weigh(labels), _extent(rows, *row_groups[g]) * _extent(cols, *col_groups[q]))
     return total
 
 
-def search_greedy(rows, cols, cells, cost_of):
+def search_greedy(rows, cols, cells, cost_of, weigh=int.bit_count):
     """(cost, row_mask, col_mask): merge the rows and columns that bound the best pair of ROI tiles while it pays."""
     row_groups, col_groups = [(r, r) for r in range(len(rows))], [(c, c) for c in range(len(cols))]
 
@@ -228,14 +258,14 @@ def search_greedy(rows, cols, cells, cost_of):
         last = max(i for i, g in enumerate(groups) if g[0] <= b <= g[1])
         return [*groups[:first], (groups[first][0], groups[last][1]), *groups[last + 1 :]]
 
-    now = layout_cost(rows, cols, cells, row_groups, col_groups, cost_of)
+    now = layout_cost(rows, cols, cells, row_groups, col_groups, cost_of, weigh)
     while True:
         held = sorted({(g[0], q[0]) for r, c, _ in cells for g in row_groups if g[0] <= r <= g[1] for q in col_groups if q[0] <= c <= q[1]})
         best = None
         for i, (r1, c1) in enumerate(held):
             for r2, c2 in held[i + 1 :]:
                 new = absorb(row_groups, min(r1, r2), max(r1, r2)), absorb(col_groups, min(c1, c2), max(c1, c2))
-                cost = layout_cost(rows, cols, cells, *new, cost_of)
+                cost = layout_cost(rows, cols, cells, *new, cost_of, weigh)
                 if cost < now and (best is None or cost < best[0]):
                     best = (cost, new)
         if best is None:
@@ -244,21 +274,27 @@ def search_greedy(rows, cols, cells, cost_of):
         now, (row_groups, col_groups) = best
 
 
-def search(gops: DataFrame, how: str = "auto", k: int = K, b: int = B, most_bits: int = 12) -> DataFrame:
+def search(gops: DataFrame, how: str = "auto", k: int = K, b: int = B, most_bits: int = 12, cost_of=None) -> DataFrame:
     """video, gop, cost (times n), row_mask, col_mask, searcher: one GOP at a time, no shuffle.
 
-    how: "dp", "greedy", or "auto": the dynamic programme unless both axes have more than most_bits ROI bands.
+    how: "dp", "greedy", or "auto": the dynamic programme unless both axes have more than most_bits ROI bands. A tile
+    costs cost_of(weight, area), by default weight * (k * area + b), where weight is the sum of its labels' weights, or
+    their number if gops have no weights.
     """
+    tile = cost_of or (lambda weight, area: weight * (k * area + b))
+    weighted = "weights" in gops.columns
 
     def run(batches):
-        cost_of = lambda labels, area: labels * (k * area + b)
         for batch in batches:
             out = []
-            for r, c, cells in zip(*(batch.column(x).to_pylist() for x in ("rows", "cols", "cells")), strict=True):
+            columns = [batch.column(x).to_pylist() for x in ("rows", "cols", "cells")]
+            given = batch.column("weights").to_pylist() if weighted else [None] * batch.num_rows
+            for r, c, cells, own in zip(*columns, given, strict=True):
                 rows, cols = ([(x["lo"], x["hi"]) for x in a] for a in (r, c))
-                held = [(x["ri"], x["rj"], x["labels"]) for x in cells]
+                held = [(x["ri"], x["rj"], 1 << x["label"] if "label" in x else x["labels"]) for x in cells]
                 dp = how == "dp" or how == "auto" and min(len(rows), len(cols)) <= most_bits
-                out.append((*(search_dp if dp else search_greedy)(rows, cols, held, cost_of), "dp" if dp else "greedy"))
+                weigh = _weigher({x["label"]: x["weight"] for x in own}) if own is not None else int.bit_count
+                out.append((*(search_dp if dp else search_greedy)(rows, cols, held, tile, weigh), "dp" if dp else "greedy"))
             done = list(zip(*out, strict=True)) or [[], [], [], []]
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string())
             yield pa.RecordBatch.from_arrays(
@@ -268,6 +304,41 @@ def search(gops: DataFrame, how: str = "auto", k: int = K, b: int = B, most_bits
     return gops.mapInArrow(run, "video long, gop long, cost long, row_mask long, col_mask long, searcher string")
 
 
+def _weigher(weights: dict[int, int]):
+    known: dict[int, int] = {}
+
+    def weigh(labels: int) -> int:
+        if labels not in known:
+            known[labels] = sum(w for i, w in weights.items() if labels >> i & 1)
+        return known[labels]
+
+    return weigh
+
+
+def sub_problems(cells: DataFrame, roi_bands: DataFrame, layouts: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(cells, bands) of the sub-layout of each tile of the layouts, as problems of their own for the same searchers.
+
+    A tile's problem has the rows and columns of the initial grid that hold a region within the tile, numbered anew; its
+    `gop` is gop * 10000 + row of the tile * 100 + its column (see tile_of), and all its cells have one label.
+    """
+    rows = roi_bands.where("axis = 'y'").join(layouts.select(*GOP, "row_mask"), GOP)
+    rows = rows.select(*GOP, F.col("r").alias("ri"), F.expr("bit_count(row_mask & (shiftleft(1L, r) - 1))").alias("gr"))
+    cols = roi_bands.where("axis = 'x'").join(layouts.select(*GOP, "col_mask"), GOP)
+    cols = cols.select(*GOP, F.col("r").alias("rj"), F.expr("bit_count(col_mask & (shiftleft(1L, r) - 1))").alias("gc"))
+    own = cells.join(rows, [*GOP, "ri"]).join(cols, [*GOP, "rj"])
+    own = own.select("video", F.expr("gop * 10000 + gr * 100 + gc").alias("gop"), "ri", "rj", "xlo", "xhi", "ylo", "yhi", F.lit(1).cast("long").alias("labels"))
+    of = Window.partitionBy(*GOP)
+    place = lambda c: (F.dense_rank().over(of.orderBy(c)) - 1).cast("int").alias(c)
+    own = own.select(*GOP, place("ri"), place("rj"), "xlo", "xhi", "ylo", "yhi", "labels")
+    ends = [F.struct(F.lit(a).alias("axis"), F.col(r).alias("r"), F.col(lo).alias("lo"), F.col(hi).alias("hi")) for a, r, lo, hi in (("x", "rj", "xlo", "xhi"), ("y", "ri", "ylo", "yhi"))]
+    return own, own.select(*GOP, F.explode(F.array(*ends)).alias("b")).select(*GOP, "b.*").distinct()
+
+
+def tile_of(df: DataFrame) -> DataFrame:
+    """A sub-problem's rows with the tile they belong to: video, gop, i, j."""
+    return df.withColumns({"i": F.expr("cast(gop div 100 % 100 as int)"), "j": F.expr("cast(gop % 100 as int)"), "gop": F.expr("gop div 10000")})
+
+
 def merged_tiles(cells: DataFrame, roi_bands: DataFrame, layouts: DataFrame) -> DataFrame:
     """ROI tiles of chosen layouts: video, gop, gr, gc, x, y, w, h, labels."""
     rows = roi_bands.where("axis = 'y'").join(layouts.select(*GOP, "row_mask"), GOP)

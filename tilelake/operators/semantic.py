@@ -48,6 +48,36 @@ def tile_embeddings(tiles: DataFrame, embeddings: DataFrame, classes: int = 5, e
     return out.select(*keys, F.transform("t", lambda x: x / F.col("norm")).alias("e"))
 
 
+def appearance(tiles: DataFrame, embeddings: DataFrame, classes: int = 5, epsilon: float = EPSILON) -> DataFrame:
+    """tiles (with labels as bits, and object_id) with e, as tile_embeddings has it.
+
+    The prototypes are `classes` vectors and go to the workers; the objects' vectors are joined by vec_id, and sums are
+    made for many tiles at once.
+    """
+    n = embeddings.count()
+    first = prototypes(embeddings).where(F.col("label") < classes).orderBy("label").collect()
+    keys = list(tiles.columns)
+    noise = embeddings.select((F.col("vec_id") % n).alias("_k"), V.doubles(F.col("embedding")).alias("_noise"))
+    joined = tiles.withColumn("_k", F.col("object_id") % n).join(noise, "_k").select(*keys, "_noise")
+    protos = [(r["label"], r["proto"]) for r in first]
+
+    def run(batches):
+        import numpy as np
+
+        for batch in batches:
+            size = batch.num_rows
+            total = epsilon * np.array(batch.column("_noise").flatten()).reshape(size, -1) if size else np.zeros((0, 1))
+            bits = batch.column("labels").to_numpy()
+            for label, proto in protos:
+                total = total + (bits >> label & 1)[:, None] * np.array(proto) if size else total
+            e = total / np.sqrt((total * total).sum(1, keepdims=True))
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(size + 1) * e.shape[1], pa.int32()), pa.array(e.ravel()))
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in keys), lists], [*keys, "e"])
+
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in joined.schema if f.name != "_noise")
+    return joined.mapInArrow(run, schema + ", e array<double>")
+
+
 def pseudo_labels(tiles: DataFrame, theta: float = THETA) -> DataFrame:
     """video, gop, ri, rj, plabel: single-linkage classes of a GOP's tiles under cosine > theta.
 

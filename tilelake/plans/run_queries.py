@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from tilelake import oracle_sql as S
 from tilelake.functions import vectors as V
-from tilelake.operators import cache, cost, layout, roi, semantic, storage
+from tilelake.operators import cost, layout, roi, semantic, storage
 from tilelake.plans import limit
 from tilelake.plans.layout_queries import grid, grid_e
 from tilelake.sources import scenes
@@ -259,14 +259,6 @@ def detector_cost(spark, d):
     return workflow(spark, d).groupBy("video").agg(F.sum(cost.DETECTOR.of(F.col("pixels"))).cast("long").alias("cost"))
 
 
-@query(on_tiles("SELECT video, CAST(sum(greatest(least(2 * pixels + 10, 500), 50)) AS BIGINT) AS medium, CAST(sum(greatest(least(pixels + 5, 300), 20)) AS BIGINT) AS small FROM tile_frames GROUP BY ALL"))
-def detector_swap(spark, d):
-    p = F.col("pixels")
-    return workflow(spark, d).groupBy("video").agg(
-        F.sum(cost.DETECTOR.of(p)).cast("long").alias("medium"), F.sum(cost.SMALL_DETECTOR.of(p)).cast("long").alias("small")
-    )
-
-
 @query(on_tiles("SELECT video, round(regr_slope(33 * pixels + 31 + pos % 3, pixels), 6) AS k, round(regr_intercept(33 * pixels + 31 + pos % 3, pixels), 6) AS b, round(regr_r2(33 * pixels + 31 + pos % 3, pixels), 6) AS r2 FROM tile_frames GROUP BY ALL"))
 def fit_linear(spark, d):
     timed = workflow(spark, d).withColumn("time", F.expr("33 * pixels + 31 + pos % 3"))
@@ -290,66 +282,6 @@ def bitrate_alloc(spark, d):
     return cost.allocate_bitrate(tiles, 800_000, scenes.WIDE * scenes.HIGH).select("video", "gop", "i", "j", "bits")
 
 
-_STAGES = """stages AS (
-  SELECT 'tile-index' AS method, 'decode' AS stage, CAST(sum(33 * pixels + 31) AS BIGINT) AS cost FROM tile_frames WHERE clicks > 0
-  UNION ALL SELECT 'tile-index', 'detect', CAST(sum(greatest(least(2 * pixels + 10, 500), 50)) AS BIGINT) FROM tile_frames WHERE clicks > 0
-  UNION ALL SELECT 'frame-embedding', 'decode', CAST(count(*) * (33 * 3600 + 31) AS BIGINT) FROM (SELECT DISTINCT video, frame FROM tile_frames WHERE clicks > 0)
-  UNION ALL SELECT 'frame-embedding', 'detect', CAST(count(*) * 500 AS BIGINT) FROM (SELECT DISTINCT video, frame FROM tile_frames WHERE clicks > 0)
-  UNION ALL SELECT 'tile-store', 'decode', CAST(sum((1 * a + 10) + 29 * (2 * a + 1) + (3 * a + 2) + (a + 5)) AS BIGINT) FROM (SELECT DISTINCT video, gop, i, j, pixels AS a FROM tile_frames)
-  UNION ALL SELECT 'tile-store', 'score', CAST(sum(30 * pixels) AS BIGINT) FROM (SELECT DISTINCT video, gop, i, j, pixels FROM tile_frames)
-  UNION ALL SELECT 'tile-store', 'detect', CAST(sum(greatest(least(2 * pixels + 10, 500), 50)) AS BIGINT) FROM tile_frames WHERE clicks > 0
-  UNION ALL SELECT 'exact', 'decode', CAST(count(*) * (33 * 3600 + 31) AS BIGINT) FROM (SELECT DISTINCT video, frame FROM tile_frames)
-  UNION ALL SELECT 'exact', 'detect', CAST(count(*) * 500 AS BIGINT) FROM (SELECT DISTINCT video, frame FROM tile_frames))"""
-
-
-def stages(spark, d):
-    """Model costs by stage of reading all tiles with clicks: our method and the baselines."""
-    w = workflow(spark, d)
-    hit = w.where("clicks > 0")
-    read_ = cost.EXAMPLE.coefficients(scenes.G)
-    whole = F.lit(scenes.WIDE * scenes.HIGH)
-    frames = hit.select("video", "frame").distinct()
-    all_frames = w.select("video", "frame").distinct()
-    sequences = w.select("video", "gop", "i", "j", "pixels").distinct()
-    row = lambda df, method, stage, value: df.agg(F.coalesce(F.sum(value), F.lit(0)).cast("long").alias("cost")).select(F.lit(method).alias("method"), F.lit(stage).alias("stage"), "cost")
-    p = F.col("pixels")
-    parts = [
-        row(hit, "tile-index", "decode", read_.of(p)),
-        row(hit, "tile-index", "detect", cost.DETECTOR.of(p)),
-        row(frames, "frame-embedding", "decode", read_.of(whole)),
-        row(frames, "frame-embedding", "detect", cost.DETECTOR.of(whole)),
-        row(sequences, "tile-store", "decode", cost.EXAMPLE.access(F.lit(scenes.G - 1), p)),
-        row(sequences, "tile-store", "score", p * scenes.G),
-        row(hit, "tile-store", "detect", cost.DETECTOR.of(p)),
-        row(all_frames, "exact", "decode", read_.of(whole)),
-        row(all_frames, "exact", "detect", cost.DETECTOR.of(whole)),
-    ]
-    out = parts[0]
-    for x in parts[1:]:
-        out = out.union(x)
-    return out
-
-
-@query(on_tiles("SELECT * FROM stages", _STAGES))
-def stage_costs(spark, d):
-    return stages(spark, d)
-
-
-@query(on_tiles("SELECT coalesce(method, 'all') AS method, coalesce(stage, 'all') AS stage, CAST(grouping(method, stage) AS INT) AS level, CAST(sum(cost) AS BIGINT) AS cost FROM stages GROUP BY CUBE (method, stage)", _STAGES))
-def stage_rollup(spark, d):
-    return cost.stage_rollup(stages(spark, d))
-
-
-@query(on_tiles("SELECT method, CAST(sum(cost) AS BIGINT) AS cost, round((SELECT sum(cost) FROM stages WHERE method = 'frame-embedding') / sum(cost), 6) AS speedup FROM stages GROUP BY method", _STAGES))
-def speedup(spark, d):
-    return cost.speedup(stages(spark, d), "frame-embedding")
-
-
-@query(on_tiles("PIVOT (SELECT method, stage, cost FROM stages) ON stage IN ('decode', 'detect', 'score') USING CAST(sum(cost) AS BIGINT) GROUP BY method", _STAGES))
-def pivot_report(spark, d):
-    return stages(spark, d).groupBy("method").pivot("stage", ["decode", "detect", "score"]).agg(F.sum("cost"))
-
-
 # ---- query types ---------------------------------------------------------------------------------------------------
 
 _FRAMES = """per_frame AS (SELECT video, frame, count(*) AS objects, CAST(sum(CAST(label = 'click' AS INT)) AS BIGINT) AS clicks FROM scene GROUP BY ALL)"""
@@ -399,38 +331,6 @@ def agg_control_variate(spark, d):
     return some.join(every, "video").select("video", "n", F.round(F.expr("mc - c * (mo - all_mean)"), 6).alias("mean"), F.round(half, 6).alias("half"))
 
 
-_QUEUE = """queued AS (SELECT *, sum(hits) OVER (PARTITION BY video, frame) AS total,
-    row_number() OVER (PARTITION BY video, frame ORDER BY hits DESC, i, j) - 1 AS tile_rank FROM tile_frames),
-ordered AS (SELECT *, dense_rank() OVER (ORDER BY total DESC, video, frame) AS frame_rank,
-    sum(clicks) OVER (PARTITION BY video, frame ORDER BY tile_rank ROWS UNBOUNDED PRECEDING) - clicks AS found FROM queued),
-seen AS (SELECT frame_rank, video, frame, sum(CASE WHEN found < 2 THEN 1 ELSE 0 END) AS tiles, max(found + clicks) >= 2 AS ok FROM ordered GROUP BY ALL),
-upto AS (SELECT *, sum(CAST(ok AS INT)) OVER (ORDER BY frame_rank ROWS UNBOUNDED PRECEDING) AS oks FROM seen)"""
-
-
-def limit_tiles(spark, d):
-    return workflow(spark, d).select("video", "frame", "i", "j", F.col("hits").alias("proxy"), F.col("clicks").alias("hits"))
-
-
-@query(on_tiles("SELECT CAST(sum(tiles) AS BIGINT) AS decoded, CAST(sum(tiles) AS BIGINT) AS inferred, CAST(max(oks) AS BIGINT) AS frames FROM upto WHERE oks < 100 OR (oks = 100 AND ok)", _QUEUE))
-def limit_serial(spark, d):
-    r = limit.limit_query(limit_tiles(spark, d), 100, 2, 1, "serial")
-    return spark.createDataFrame([(r.decoded, r.inferred, len(r.frames))], "decoded long, inferred long, frames long")
-
-
-def _limit(order):
-    def run(spark, d):
-        rows = []
-        for batch in (1, 2, 4, 8, 16):
-            r = limit.limit_query(limit_tiles(spark, d).cache(), 100, 2, batch, order)
-            rows.append((batch, r.batches, r.decoded, r.inferred, r.wasted, len(r.frames)))
-        return spark.createDataFrame(rows, "batch int, batches long, decoded long, inferred long, wasted long, frames long")
-
-    return run
-
-
-QUERIES |= {"limit_row": _limit("row"), "limit_column": _limit("column"), "limit_strict_row": _limit("strict_row")}
-
-
 @query("SELECT 'column' AS \"order\", 4 AS batches, 16 AS decoded, 8 AS inferred, 8 AS wasted UNION ALL SELECT 'row', 2, 8, 8, 0 UNION ALL SELECT 'serial', 8, 8, 8, 0 UNION ALL SELECT 'strict_row', 2, 8, 8, 0")
 def limit_example(spark, d):
     """The worked example of six frames of four tiles, four frames with two objects wanted."""
@@ -447,24 +347,6 @@ def select_exact(spark, d):
     return per_frame(spark, d).where("clicks >= 2").select("video", "frame", "clicks")
 
 
-@query(S.with_(S.SCENE_E, _FRAMES, select="SELECT true AS reached"))
-def select_recall_target(spark, d):
-    """Frames with clicks by a threshold on the proxy that a sample says reaches a recall of 0.9; checked on the truth.
-
-    The threshold is the largest at which the sample's positives above it are at least 0.9 of all, with a normal margin.
-    """
-    frames = per_frame(spark, d)
-    w = Window.partitionBy("video").orderBy(F.expr(_ORDER), "frame")
-    sample = frames.withColumn("k", F.row_number().over(w)).where("k <= 1000 and clicks > 0")
-    by = sample.groupBy("objects").agg(F.count(F.lit(1)).alias("n"))
-    w2 = Window.partitionBy(F.lit(0))
-    ranked = by.withColumn("above", F.sum("n").over(w2.orderBy(F.desc("objects")).rowsBetween(Window.unboundedPreceding, 0))).withColumn("all", F.sum("n").over(w2))
-    target = 0.9 * F.col("all") + 1.96 * F.sqrt(0.9 * 0.1 * F.col("all"))
-    threshold = ranked.where((F.col("above") >= target) | (F.col("above") == F.col("all"))).agg(F.max("objects").alias("t"))
-    truth = frames.where("clicks > 0").crossJoin(F.broadcast(threshold))
-    return truth.agg((F.avg(F.expr("cast(objects >= t as double)")) >= 0.9).alias("reached"))
-
-
 @query("SELECT d.lang, count(*) AS n, CAST(sum(l.quality) AS BIGINT) AS good, CAST(sum(l.toxic) AS BIGINT) AS toxic FROM documents d JOIN labels l USING (doc_id) GROUP BY ALL")
 def select_labels_docs(spark, d):
     docs = read(spark, d, "documents").select("doc_id", "lang")
@@ -485,54 +367,6 @@ def track_exact(spark, d):
     return tracks.where("dx >= 4")
 
 
-_STRIDES = """strided AS (SELECT video, object_id, min(frame) AS f0, max(frame) AS f1, arg_min(x, frame) AS x0, arg_max(x, frame) AS x1 FROM scene WHERE frame % 4 = 0 GROUP BY ALL)"""
-
-
-@query(S.with_(S.SCENE_E, _TRACKS, _STRIDES, select="SELECT count(*) AS sampled, CAST(sum(CASE WHEN dx >= 4 THEN 1 ELSE 0 END) AS BIGINT) AS right_, CAST(sum(CASE WHEN dx >= 4 AND x1 > x0 THEN 1 ELSE 0 END) AS BIGINT) AS sure FROM strided JOIN tracks USING (video, object_id)"))
-def track_interval(spark, d):
-    """Tracks that a stride of four frames sees, those that head right, and those whose sampled ends already say so."""
-    scene = scenes.event_scene(spark, d)
-    tracks = scene.groupBy("video", "object_id").agg((F.max_by("x", "frame") - F.min_by("x", "frame")).alias("dx"))
-    seen = scene.where("frame % 4 = 0").groupBy("video", "object_id").agg(F.min_by("x", "frame").alias("x0"), F.max_by("x", "frame").alias("x1"))
-    both = seen.join(tracks, ["video", "object_id"])
-    return both.agg(
-        F.count(F.lit(1)).alias("sampled"), F.sum(F.expr("cast(dx >= 4 as long)")).alias("right_"), F.sum(F.expr("cast(dx >= 4 and x1 > x0 as long)")).alias("sure")
-    )
-
-
-# ---- caches --------------------------------------------------------------------------------------------------------
-
-
-def ranked_workflow(spark, d):
-    """A track workflow: every second frame, then the frames between, of each GOP in order."""
-    w = workflow(spark, d).select("video", F.col("gop"), "i", "j", "pos")
-    order = Window.partitionBy("video").orderBy("gop", F.expr("pos % 2"), "pos", "i", "j")
-    return w.withColumn("rank", F.row_number().over(order) - 1)
-
-
-def cached(codec=0, tile=0, state=False, workers=4):
-    def run(spark, d):
-        out = cache.simulate_cache(ranked_workflow(spark, d), workers, codec, tile, state)
-        return out.agg(*[F.sum(c).alias(c) for c in ("opens", "pictures", "hits", "resets")])
-
-    return run
-
-
-QUERIES |= {
-    "cache_none": cached(),
-    "cache_codec": cached(64),
-    "cache_state": cached(64, 0, True),
-    "cache_tile": cached(64, 4096, True),
-    "cache_tile_one_worker": cached(64, 4096, True, 1),
-}
-ORACLES["cache_none"] = on_tiles("SELECT count(*) AS opens, CAST(sum(pos + 1) AS BIGINT) AS pictures, CAST(0 AS BIGINT) AS hits, CAST(0 AS BIGINT) AS resets FROM tile_frames")
-
-
-@query(on_tiles("SELECT count(*) AS opens, CAST(sum(last + 1) AS BIGINT) AS pictures FROM (SELECT max(pos) AS last FROM tile_frames GROUP BY video, gop, i, j)"))
-def replay_coalesced(spark, d):
-    return cache.replay_coalesced(workflow(spark, d))
-
-
 # ---- operators around the methods ---------------------------------------------------------------------------------------
 
 
@@ -560,7 +394,7 @@ def set_waste_except(spark, d):
     """Tile sequences that a plain scan decodes and the query for clicks never needs."""
     keys = ["video", "gop", "i", "j"]
     w = workflow(spark, d)
-    return w.select(*keys).exceptAll(w.select(*keys)).union(w.select(*keys).distinct().join(w.where("clicks > 0").select(*keys).distinct(), keys, "left_anti"))
+    return w.select(*keys).subtract(w.where("clicks > 0").select(*keys))
 
 
 @query(S.with_(S.SCENE_E, _FRAMES, select="SELECT video, frame, objects FROM (SELECT *, row_number() OVER (PARTITION BY video ORDER BY objects DESC, frame) AS k FROM per_frame) WHERE k <= 10"))

@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from tilelake.plans import layout_queries, run_queries
+from tilelake.plans import index_queries, layout_queries, run_queries
 
-MODULES = [layout_queries, run_queries]
+MODULES = [layout_queries, run_queries, index_queries]
 
 
 def queries() -> dict:
