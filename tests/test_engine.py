@@ -145,6 +145,105 @@ def test_oracles(spark, name):
     assert sorted(map(tuple, got.collect()), key=str) == sorted(want, key=str)
 
 
+def con_of(folder):
+    import glob
+    import os
+
+    import duckdb
+
+    con = duckdb.connect()
+    for f in glob.glob(f"{folder}/*.parquet"):
+        con.sql(f"CREATE VIEW {os.path.basename(f)[:-8]} AS SELECT * FROM '{f}'")
+    return con
+
+
+def test_index_queries_agree_with_sql(spark):
+    """What reads the index: one build, then each query against its SQL."""
+    con = con_of(SMALL)
+    for name in ("layout_pseudo", "layout_workload", "tile_proxies", "aggregate_query", "limit_column", "select_recall_target", "track_query", "cache_unbounded", "sublayout_search", "stage_costs"):
+        got = registry.queries()[name](spark, SMALL)
+        want = con.sql(f"SELECT {', '.join(chr(34) + c + chr(34) for c in got.columns)} FROM ({registry.oracles()[name]})").fetchall()
+        assert sorted(map(tuple, got.collect()), key=str) == sorted(want, key=str), name
+
+
+def test_order_of_the_runs(spark):
+    """Our index is cheaper than frames with embeddings, and they than scanning all; sub-tiles save detection.
+
+    The tile store's place is not asserted: its scan grows with the video while samples do not, and these are short.
+    """
+    costs = {r.method: r.cost for r in registry.queries()["speedup"](spark, SMALL).collect()}
+    assert costs["tile-index"] < costs["frame-embedding"] < costs["exact"]
+    assert costs["tile-store-parallel"] < costs["tile-store"]
+    sub = {(r.detector, r.input): r.cost for r in registry.queries()["sublayout_report"](spark, SMALL).collect()}
+    assert all(sub[m, "sub-tiles"] < sub[m, "tiles"] for m in ("large", "small"))
+
+
+def test_weighted_search():
+    """Heavier labels get cheaper tiles: the search minimises the weighted cost, as enumeration does."""
+    rng = random.Random(8)
+    for _ in range(100):
+        rows, cols, cells = random_grid(rng)
+        weights = {k: rng.randint(1, 9) for k in range(3)}
+        weigh = layout._weigher(weights)
+        cost_of = lambda w, area: w * (area + 30)
+        plain = [(r, c, labels) for r, c, labels in cells]
+
+        def groups(n, mask):
+            out, first = [], 0
+            for k in range(n):
+                if k == n - 1 or mask >> k & 1:
+                    out.append((first, k))
+                    first = k + 1
+            return out
+
+        all_ = [
+            (layout.layout_cost(rows, cols, plain, groups(len(rows), a), groups(len(cols), b), cost_of, weigh), a, b)
+            for a in range(1 << (len(rows) - 1))
+            for b in range(1 << (len(cols) - 1))
+        ]
+        assert layout.search_dp(rows, cols, plain, cost_of, weigh) == min(all_)
+        assert layout.search_greedy(rows, cols, plain, cost_of, weigh)[0] >= min(all_)[0]
+
+
+def test_queue_pages(spark):
+    """Pages by key give the queue's frames in order, however small a page is."""
+    tiles = spark.createDataFrame([(v, f, 0, j, (v * f * j) % 7, j % 2) for v in range(3) for f in range(20) for j in range(3)], "video long, frame long, i int, j int, proxy long, hits long")
+    queue = limit.queue(tiles)
+    want = [(r.video, r.frame) for r in queue.orderBy(F.desc("total"), "video", "frame").collect()]
+    pages = limit.Pages(queue, page=7)
+    assert [k for k, _ in pages] == want and [k for k, _ in pages] == want
+
+
+def test_frame_difference_in_sql(spark):
+    rng = np.random.default_rng(3)
+    video = rng.integers(0, 60, (5, 4, 6))
+    cells = [(0, f, x, y, int(video[f, y, x])) for f in range(5) for y in range(4) for x in range(6)]
+    rows = roi.frame_difference_cells(spark.createDataFrame(cells, "video long, frame long, cx int, cy int, luma int"))
+    got = {(r.frame, r.cx, r.cy) for r in rows.collect()}
+    model, want = roi.FrameDifference(), set()
+    for f in range(5):
+        ys, xs = np.nonzero(model.foreground(video[f], f))
+        want |= {(f, int(x), int(y)) for y, x in zip(ys, xs, strict=True)}
+    assert got == want
+
+
+@pytest.mark.parametrize("make", [roi.TwoPoint, roi.Mixture, roi.SampleBased])
+def test_subtractors_find_a_moving_object(make):
+    """A bright box over a flickering background is found where it is, and little else is."""
+    rng, model, hits, others = np.random.default_rng(5), make(), 0, 0
+    for f in range(40):
+        picture = 80 + rng.integers(-2, 3, (20, 30))
+        x = f % 24
+        if f >= 10:
+            picture[8:12, x : x + 5] = 180
+        mask = model.foreground(picture, f)
+        if f >= 10:
+            hits += mask[8:12, x : x + 5].mean()
+            mask[8:12, x : x + 5] = False
+            others += mask.mean()
+    assert hits / 30 > 0.8 and others / 30 < 0.05
+
+
 def test_plans_have_no_cartesian_product(spark):
     plan = registry.queries()["layout_exhaustive"](spark, SMALL)._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
