@@ -11,6 +11,7 @@ from __future__ import annotations
 import base64
 import gc
 import hashlib
+import string
 
 import numpy as np
 import pyarrow as pa
@@ -182,7 +183,9 @@ class Ranks:
         return [data[x:y] for x, y in zip(ends, ends[1:], strict=False)]
 
 
-MARKS = ".,;:!?"
+MARKS = string.punctuation
+#: So many different runs of marks are remembered before they are forgotten.
+TAILS = 20_000
 
 
 class PieceCoder:
@@ -202,12 +205,13 @@ class PieceCoder:
         self.pattern, self.encode_words, self.limit = regex.compile(pattern), encode_words, limit
         self.word: dict[str, bytes] = {}
         self.piece: dict[str, bytes | None] = {}
-        self.marks: dict[str, bytes] = {}
+        self.tails: dict[str, bytes] = {}
         self.feed = b""
 
     def clear(self) -> None:
         self.word.clear()
         self.piece.clear()
+        self.tails.clear()
 
     def _learn(self, pretokens: set[str]) -> None:
         new = [x for x in pretokens if x not in self.word]
@@ -218,34 +222,37 @@ class PieceCoder:
 
     def _fill(self, pieces: list[str]) -> None:
         """Ids of pieces, which are distinct, in the cache; None where a piece has white space or nothing in it."""
-        new = set(pieces).difference(self.piece)
+        new = [x for x in pieces if x not in self.piece]
         if len(self.piece) + len(new) > self.limit:
             self.piece.clear()
-            new = set(pieces)
+            new = pieces
         if not new:
             return
-        if not self.marks:
-            self.marks = dict(zip(MARKS, self.encode_words(list(MARKS)), strict=True))
+        if not self.feed:
             self.feed = self.encode_words(["\n"])[0]
-        cache, feed = self.piece, self.feed
-        heads = {x for x in new if x[:1] == "\n"}
-        cache.update(self._some([x[1:] for x in heads], "", "\n", feed))
-        cache.update(self._some(list(new.difference(heads)), " ", "", b""))
-        cache["\n"] = feed
-
-    def _some(self, pieces: list[str], lead: str, before: str, feed: bytes):
-        """(before + piece, feed + its ids) of pieces that stand after `lead`."""
-        clean = [x for x in pieces if x.split() == [x]]
-        yield from dict.fromkeys([before + x for x in set(pieces).difference(clean)] if len(clean) < len(pieces) else ()).items()
-        # A word and the mark after it are pre-tokens of their own, so the word is looked up without the mark.
-        marks = self.marks
-        marked = {x for x in clean if x[-1] in marks and x[:-1].isalpha()}
-        plain = {x[:-1] for x in marked}
-        plain.update(x for x in clean if x not in marked)
-        plain = list(plain)
-        ids = dict(zip(plain, self.pieces(plain, lead), strict=True))
-        for x in clean:
-            yield before + x, feed + (ids[x[:-1]] + marks[x[-1]] if x in marked else ids[x])
+        self._some([x[1:] for x in new if x[:1] == "\n"], "", "\n", self.feed)
+        self._some([x for x in new if x[:1] != "\n"], " ", "", b"")
+        self.piece["\n"] = self.feed
+
+    def _some(self, pieces: list[str], lead: str, before: str, feed: bytes) -> None:
+        """Put feed and the ids of pieces that stand after `lead` in the cache, under before + piece."""
+        cache, tails = self.piece, self.tails
+        # Mostly no piece has white space in it, which one look at all of them tells.
+        clean = pieces if " ".join(pieces).split() == pieces else [x for x in pieces if x.split() == [x]]
+        if len(clean) < len(pieces):
+            cache.update(dict.fromkeys(before + x for x in set(pieces).difference(clean)))
+        # Letters and the marks after them are two pre-tokens: each is encoded once, whatever it stands beside.
+        stems = [x.rstrip(MARKS) for x in clean]
+        stems = [stem if stem.isalpha() else x for x, stem in zip(clean, stems, strict=True)]
+        new = [x for x in dict.fromkeys(stems) if before + x not in cache]
+        ids = self.pieces(new, lead)
+        cache.update(zip([before + x for x in new], [feed + x for x in ids] if feed else ids, strict=True))
+        ended = [(x, len(stem)) for x, stem in zip(clean, stems, strict=True) if len(stem) < len(x)]
+        if len(tails) > TAILS:
+            tails.clear()
+        strange = list({x[n:] for x, n in ended}.difference(tails))
+        tails.update(zip(strange, self.encode_words(strange), strict=True))
+        cache.update((before + x, cache[before + x[:n]] + tails[x[n:]]) for x, n in ended)
 
     def pieces(self, pieces: list[str], lead: str) -> list[bytes]:
         """Ids of pieces without white space, each after `lead`."""
@@ -283,17 +290,18 @@ class PieceCoder:
         cut = pc.split_pattern(lines, " ")
         coded = cut.flatten().dictionary_encode()
         ends, codes = cut.offsets.to_numpy().astype(np.int64), coded.indices.to_numpy()
-        distinct = coded.dictionary.to_pylist()
+        distinct = coded.dictionary.to_numpy(zero_copy_only=False).tolist()
         self._fill(distinct)
         found = list(map(self.piece.__getitem__, distinct))
-        missing = np.array([x is None for x in found], bool)
-        bare = np.array([x == "\n" for x in distinct], bool)
+        found = pa.array(found, pa.binary())
+        missing = found.is_null().to_numpy(zero_copy_only=False)
+        bare = pc.equal(coded.dictionary, "\n").to_numpy(zero_copy_only=False)
         # An empty line is white space that the cut does not cover, but for a line feed that ends the text.
         odd = missing[codes] | bare[codes]
         last = ends[1:] - 1
         odd[last] = missing[codes[last]]
         whole = np.flatnonzero(np.add.reduceat(odd, ends[:-1]) > 0) if len(texts) else np.empty(0, np.int64)
-        values = pa.array([x or b"" for x in found], pa.binary()).take(coded.indices)
+        values = pc.fill_null(found, b"").take(coded.indices)
         places = np.frombuffer(values.buffers()[1], np.int32)[: len(codes) + 1].astype(np.int64) // 4
         ids = np.frombuffer(values.buffers()[2], "<u4") if values.buffers()[2] else np.empty(0, "<u4")
         starts, stops = places[ends[:-1]] + len(self.feed) // 4, places[ends[1:]]

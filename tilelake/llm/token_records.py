@@ -105,14 +105,19 @@ def library_coder(path: str):
 
             def pieces(self, pieces, lead):
                 out = []
-                for at in range(0, len(pieces), 4000):
-                    some = pieces[at : at + 4000]
-                    ids = np.frombuffer(whole("\n".join([lead + x for x in some])), "<u4")
-                    cuts = np.flatnonzero(ids == feed).tolist()
-                    if len(cuts) != len(some) - 1:
+                for at in range(0, len(pieces), 4096):
+                    some = [lead + x for x in pieces[at : at + 4096]]
+                    lines = ["\n".join(some[k : k + 64]) for k in range(0, len(some), 64)]
+                    flat = []
+                    for x in tokenizer.encode_batch_fast(lines, add_special_tokens=False):
+                        flat += x.ids
+                        flat.append(feed)
+                    ids = np.array(flat, "<u4")
+                    cuts = (4 * np.flatnonzero(ids == feed)).tolist()
+                    if len(cuts) != len(some):
                         raise ValueError("this tokenizer joins line feeds with what stands beside them")
-                    raw, starts = ids.tobytes(), [0, *(4 * c + 4 for c in cuts)]
-                    out += [raw[a:b] for a, b in zip(starts, [*(4 * c for c in cuts), len(raw)], strict=True)]
+                    raw = ids.tobytes()
+                    out += [raw[a:b] for a, b in zip([0, *(c + 4 for c in cuts[:-1])], cuts, strict=True)]
                 return out
 
         pieces = Pieces(_tokenizer_assets.PATTERN, lambda words: [whole(x) for x in words], limit=700_000)
