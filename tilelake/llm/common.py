@@ -77,7 +77,7 @@ def words_of_column(texts, lower: bool = True) -> tuple[np.ndarray, np.ndarray,
     """split_column for words, which stand between ASCII white space, after lower-casing A-Z; distinct ones as bytes."""
     fold = pc.ascii_lower if lower else (lambda x: x)
     codes, sizes, distinct = split_column(texts, lambda x: pc.ascii_split_whitespace(fold(x)))
-    return codes, sizes, distinct.cast(pa.binary()).to_pylist()
+    return codes, sizes, distinct.cast(pa.binary()).to_numpy(zero_copy_only=False).tolist()
 
 
 def sorted_distinct(values: np.ndarray) -> np.ndarray:
