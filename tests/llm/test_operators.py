@@ -2,6 +2,7 @@ import hashlib
 import random
 import textwrap
 import zlib
+from collections import Counter
 
 import numpy as np
 from tilelake import _tokenizer_assets
@@ -460,6 +461,41 @@ def test_mixing_selection(spark, odd, empty):
     assert mixing.select_mixed(docs, mixing.weight_table(spark), share=0.5).columns == docs.columns
 
 
+def test_lm_learns_from_every_word(spark, monkeypatch):
+    """Each word of each training text, its end too, is foretold once from windows of its own text, in one of the rounds."""
+    texts = [f"Aa {k} " * 40 + " ".join(f"w{k}x{j}" for j in range(3000 * (k % 3))) for k in range(30)] + ["", None]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    want = Counter()
+    for i, t in enumerate(texts):
+        if not lm_score.held_out(i):
+            tokens = [*lm_score.words_of((t or "").encode()), lm_score.END]
+            want.update((at == 0, tuple(tokens[at : at + lm_score.WINDOW])) for at in range(0, len(tokens), lm_score.WINDOW))
+    got, rounds, places, weights = Counter(), Counter(), [], {n: np.zeros(s, np.float32) for n, s in lm_score.SHAPES.items()}
+    for r in lm_score.coded_texts(docs, RANKS).collect():
+        words = [*filter(None, lm_score.pa.decompress(r.words, r.bytes, codec="zstd", asbytes=True).split(b"\n")), lm_score.END]
+        own = lm_score.windows_of(*(r[c] for c in lm_score.BLOBS))
+        assert r.windows == len(own.start) and sorted(np.concatenate([np.arange(a, a + n) for a, n in zip(own.start, own.length)]).tolist()) == list(range(len(own.word)))
+        for a, n, first in zip(own.start.tolist(), own.length.tolist(), own.begins.tolist()):
+            got[first, tuple(words[i] for i in own.word[a : a + n])] += 1
+        rounds.update((lm_score.mixed(r.h + 1, len(own.start)) % lm_score.ROUNDS).tolist())
+        # The sums of EM are those of each window by itself.
+        post = np.random.default_rng(1).integers(0, 1024, (len(own.start), 2)).astype(float)
+        spelt, brute = np.split(own.flat, np.cumsum(own.sizes)[:-1]), np.zeros((lm_score.subwords(RANKS) + 2, 2))
+        for p, (a, n) in enumerate(zip(own.start, own.length)):
+            for i in own.word[a : a + n]:
+                np.add.at(brute, spelt[i], post[p])
+        assert (lm_score.class_sums(post, own, len(brute)) == brute).all()
+    assert got == want and sum(rounds.values()) == sum(want.values()) and set(rounds) == set(range(lm_score.ROUNDS))
+    # A training step looks at the targets of whole windows: as many as there are words.
+    seen = []
+    monkeypatch.setattr(lm_score, "LEAST_STEPS", 1)
+    monkeypatch.setattr(lm_score, "gradients", lambda w, x, real, *rest: seen.append(int(real.sum())) or (0.0, {n: np.zeros(s) for n, s in lm_score.SHAPES.items()}, x))
+    monkeypatch.setattr(lm_score, "BATCH", 1)
+    known = lm_score.Language(RANKS, *(np.ones((len(brute), lm_score.CLASSES), np.float32), *(np.full(len(brute), 0.5).astype(t) for t in (int, float, int, float, float)), np.empty(0), np.empty(0)), *[np.ones(len(brute))] * 5)
+    lm_score.train_part(known, weights, [(own, np.arange(len(own.start)))])
+    assert sum(seen) == len(own.word)
+
+
 def test_lm_gradients():
     rng = np.random.default_rng(6)
     w = {n: rng.normal(size=s) * 0.3 for n, s in lm_score.SHAPES.items()}
